@@ -3,9 +3,11 @@
 from __future__ import annotations
 
 from .chat import OP1_SQL, op1_prefix_targets
+from .rule_ensemble import op2_rule_ensemble
 
 QUERIES = {
     "op1_prefix_targets": op1_prefix_targets,
+    "op2_rule_ensemble": op2_rule_ensemble,
 }
 ORACLES = {
     "op1_prefix_targets": OP1_SQL,
