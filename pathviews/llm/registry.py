@@ -3,11 +3,13 @@
 from __future__ import annotations
 
 from .chat import OP1_SQL, op1_prefix_targets
+from .decision_list import op6_decision_list
 from .rule_ensemble import op2_rule_ensemble
 
 QUERIES = {
     "op1_prefix_targets": op1_prefix_targets,
     "op2_rule_ensemble": op2_rule_ensemble,
+    "op6_decision_list": op6_decision_list,
 }
 ORACLES = {
     "op1_prefix_targets": OP1_SQL,
