@@ -5,10 +5,12 @@ from __future__ import annotations
 from .chat import OP1_SQL, op1_prefix_targets
 from .decision_list import op6_decision_list
 from .rule_ensemble import op2_rule_ensemble
+from .simhash import op4_golay_simhash
 
 QUERIES = {
     "op1_prefix_targets": op1_prefix_targets,
     "op2_rule_ensemble": op2_rule_ensemble,
+    "op4_golay_simhash": op4_golay_simhash,
     "op6_decision_list": op6_decision_list,
 }
 ORACLES = {
