@@ -6,12 +6,14 @@ from .chat import OP1_SQL, op1_prefix_targets
 from .decision_list import op6_decision_list
 from .rule_ensemble import op2_rule_ensemble
 from .simhash import op4_golay_simhash
+from .token_files import op10_simple8b_files
 
 QUERIES = {
     "op1_prefix_targets": op1_prefix_targets,
     "op2_rule_ensemble": op2_rule_ensemble,
     "op4_golay_simhash": op4_golay_simhash,
     "op6_decision_list": op6_decision_list,
+    "op10_simple8b_files": op10_simple8b_files,
 }
 ORACLES = {
     "op1_prefix_targets": OP1_SQL,
