@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from .chat import OP1_SQL, op1_prefix_targets
 from .decision_list import op6_decision_list
+from .edit_counts import op3_edit_counts
 from .rule_ensemble import op2_rule_ensemble
 from .simhash import op4_golay_simhash
 from .token_files import op10_simple8b_files
@@ -11,6 +12,7 @@ from .token_files import op10_simple8b_files
 QUERIES = {
     "op1_prefix_targets": op1_prefix_targets,
     "op2_rule_ensemble": op2_rule_ensemble,
+    "op3_edit_counts": op3_edit_counts,
     "op4_golay_simhash": op4_golay_simhash,
     "op6_decision_list": op6_decision_list,
     "op10_simple8b_files": op10_simple8b_files,
