@@ -60,7 +60,8 @@ class BatchEncoder:
 
     def sizes(self, pieces: list[str]) -> np.ndarray:
         """Number of ids of each piece."""
-        return self.size[self.codes(pieces)]
+        codes = self.codes(pieces)  # may grow the arrays
+        return self.size[codes]
 
     def split(self, texts: list[str]):
         return pretokens.split_batch(texts, self.slow_split, marks=self.marks)
