@@ -5,6 +5,7 @@ from __future__ import annotations
 from .chat import OP1_SQL, op1_prefix_targets
 from .decision_list import op6_decision_list
 from .edit_counts import op3_edit_counts
+from .piece_encoder import op5_shared_viterbi
 from .rule_ensemble import op2_rule_ensemble
 from .simhash import op4_golay_simhash
 from .token_files import op10_simple8b_files
@@ -14,6 +15,7 @@ QUERIES = {
     "op2_rule_ensemble": op2_rule_ensemble,
     "op3_edit_counts": op3_edit_counts,
     "op4_golay_simhash": op4_golay_simhash,
+    "op5_shared_viterbi": op5_shared_viterbi,
     "op6_decision_list": op6_decision_list,
     "op10_simple8b_files": op10_simple8b_files,
 }
