@@ -25,6 +25,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from .common import ship_package, table
 
@@ -285,7 +286,7 @@ def encode_texts(docs: DataFrame, text: str = "text", model_path: str | None = N
                 yield pa.RecordBatch.from_arrays([*part.columns, listed], [*rest, "piece_ids"])
                 at += len(run)
 
-    schema = docs.select(rest).schema.add("piece_ids", "array<int>")
+    schema = docs.select(rest).schema.add("piece_ids", T.ArrayType(T.IntegerType()))
     return docs.select(rest).mapInArrow(made, schema)
 
 
