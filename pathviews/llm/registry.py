@@ -10,6 +10,7 @@ from .line_dedup import OP9_SQL, op9_site_spread
 from .piece_encoder import op5_shared_viterbi
 from .rule_ensemble import op2_rule_ensemble
 from .simhash import op4_golay_simhash
+from .suffix_dedup import op8_deep_shallow
 from .token_files import op10_simple8b_files
 
 QUERIES = {
@@ -20,6 +21,7 @@ QUERIES = {
     "op5_shared_viterbi": op5_shared_viterbi,
     "op6_decision_list": op6_decision_list,
     "op7_spaced_seeds": op7_spaced_seeds,
+    "op8_deep_shallow": op8_deep_shallow,
     "op9_site_spread": op9_site_spread,
     "op10_simple8b_files": op10_simple8b_files,
 }
