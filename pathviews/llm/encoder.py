@@ -14,26 +14,44 @@ MOST_REMEMBERED = 600_000
 VOCABULARY = "byte_bpe_50k.json"
 
 
+@functools.cache
+def byte_letters() -> dict[int, str]:
+    """The printable letter by which byte-level vocabularies write each byte."""
+    shown = [b for b in range(256) if chr(b).isprintable() and chr(b) not in " \xa0\xad"]
+    others = [b for b in range(256) if b not in shown]
+    return {b: chr(b) for b in shown} | {b: chr(256 + i) for i, b in enumerate(others)}
+
+
 class BatchEncoder:
     """Encodes texts as the library does, with ids of equal pre-tokens looked up."""
 
     def __init__(self, path: str):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
+        from tokenizers.pre_tokenizers import ByteLevel
 
         self.tokenizer = Tokenizer.from_file(path)
         self.marks = tuple(t.content for t in self.tokenizer.get_added_tokens_decoder().values())
+        # Pieces of a plain byte-level tokenizer can go to its merge model without its splitting.
+        plain = self.tokenizer.normalizer is None and isinstance(self.tokenizer.pre_tokenizer, ByteLevel)
+        self.model = self.tokenizer.model if plain and not self.tokenizer.pre_tokenizer.add_prefix_space else None
         self._forget()
 
+    def _ids(self, pieces: list[str]):
+        """Ids of each piece from the library."""
+        if self.model is None or any(m in p for m in self.marks for p in pieces):
+            return [e.ids for e in self.tokenizer.encode_batch(pieces, add_special_tokens=False)]
+        tokenize, letters = self.model.tokenize, byte_letters()
+        return [[t.id for t in tokenize(p.encode().decode("latin-1").translate(letters))] for p in pieces]
+
     def _forget(self) -> None:
         self.known: dict[str, int] = {}
         self.flat, self.used = np.zeros(1 << 16, dtype=np.int32), 0
         self.first, self.size = np.zeros(1 << 14, dtype=np.int64), np.zeros(1 << 14, dtype=np.int64)
 
     def _add(self, pieces: list[str]) -> None:
-        encode = getattr(self.tokenizer, "encode_batch_fast", self.tokenizer.encode_batch)
-        for piece, found in zip(pieces, encode(pieces, add_special_tokens=False), strict=True):
-            ids, at = found.ids, len(self.known)
+        for piece, ids in zip(pieces, self._ids(pieces), strict=True):
+            at = len(self.known)
             while self.used + len(ids) > len(self.flat):
                 self.flat = np.concatenate([self.flat, np.zeros_like(self.flat)])
             if at == len(self.first):
