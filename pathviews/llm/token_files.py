@@ -1,7 +1,7 @@
 """Token ids as binary files: Simple-8b blocks in ascending doc_id order.
 
-A file is Parquet with one row per block: the part and block number that order it, the documents and
-their numbers of ids, and the packed ids. Spark's commit protocol writes it, so tasks may be lost and
+A file is Parquet with one row per block: the part and block number that order it, the ids before
+it in its part, the documents and their numbers of ids, and the packed ids. Spark's commit protocol writes it, so tasks may be lost and
 run again. Within a block the counts give every document's offset; blocks are independent of each other.
 
 Edge cases: null texts count as empty; every document ends with the end id, so an empty one has that
@@ -25,7 +25,7 @@ from .encoder import encoder
 
 END_ID = 0
 BLOCK_IDS = 1 << 17
-BLOCKS = "part long, block long, n_ids long, doc_ids array<long>, counts array<long>, packed binary"
+BLOCKS = "part long, block long, first long, n_ids long, doc_ids array<long>, counts array<long>, packed binary"
 
 
 def encode_blocks(docs: DataFrame, tokenizer_path: str | None = None) -> DataFrame:
@@ -33,14 +33,14 @@ def encode_blocks(docs: DataFrame, tokenizer_path: str | None = None) -> DataFra
     ship_package(docs.sparkSession)
 
     def made(batches):
-        encode, part, block = encoder(tokenizer_path).encode, TaskContext.get().partitionId(), 0
+        encode, part, block, first = encoder(tokenizer_path).encode, TaskContext.get().partitionId(), 0, 0
         ids, counts, waiting, size = [], [], [], 0
 
         def row():
             whole = np.concatenate(ids)
-            columns = [[part], [block], [len(whole)], [waiting], [np.concatenate(counts)], [simple8b.pack(whole)]]
-            kinds = [pa.int64(), pa.int64(), pa.int64(), pa.list_(pa.int64()), pa.list_(pa.int64()), pa.binary()]
-            return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds, strict=True)], ["part", "block", "n_ids", "doc_ids", "counts", "packed"])
+            columns = [[part], [block], [first], [len(whole)], [waiting], [np.concatenate(counts)], [simple8b.pack(whole)]]
+            kinds = [pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.list_(pa.int64()), pa.list_(pa.int64()), pa.binary()]
+            return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds, strict=True)], ["part", "block", "first", "n_ids", "doc_ids", "counts", "packed"])
 
         for batch in batches:
             names, at = batch.column(0).to_pylist(), 0
@@ -52,7 +52,7 @@ def encode_blocks(docs: DataFrame, tokenizer_path: str | None = None) -> DataFra
                 at, size = at + n, size + len(ids[-1])
                 if size >= BLOCK_IDS:
                     yield row()
-                    ids, counts, waiting, size, block = [], [], [], 0, block + 1
+                    ids, counts, waiting, size, block, first = [], [], [], 0, block + 1, first + size
         if waiting:
             yield row()
 
@@ -61,12 +61,14 @@ def encode_blocks(docs: DataFrame, tokenizer_path: str | None = None) -> DataFra
 
 
 def placed_blocks(blocks: DataFrame) -> DataFrame:
-    """Blocks with ``first``, the number of ids before each. Only one row per part is ordered globally."""
+    """Blocks whose ``first`` counts the ids of all parts before, too.
+
+    The parts' totals are one row per written file, a number that the writer's partitions bound, so they
+    are ordered in one place and broadcast; the blocks themselves are not exchanged.
+    """
     parts = blocks.groupBy("part").agg(F.sum("n_ids").alias("ids"))
     before = parts.select("part", (F.sum("ids").over(Window.orderBy("part")) - F.col("ids")).alias("before"))
-    inside = F.sum("n_ids").over(Window.partitionBy("part").orderBy("block")) - F.col("n_ids")
-    places = blocks.select("part", "block", inside.alias("inside"), "n_ids").join(before, "part")
-    return blocks.drop("n_ids").join(places.select("part", "block", (F.col("before") + F.col("inside")).alias("first")), ["part", "block"])
+    return blocks.join(F.broadcast(before), "part").withColumn("first", F.col("first") + F.col("before")).drop("before")
 
 
 def read_documents(blocks: DataFrame) -> DataFrame:
