@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import functools
 import os
+from itertools import chain
 
 import numpy as np
 
@@ -22,6 +23,13 @@ def byte_letters() -> dict[int, str]:
     return {b: chr(b) for b in shown} | {b: chr(256 + i) for i, b in enumerate(others)}
 
 
+def _with_room(array: np.ndarray, size: int) -> np.ndarray:
+    """The array, doubled as often as ``size`` needs."""
+    while size > len(array):
+        array = np.concatenate([array, np.zeros_like(array)])
+    return array
+
+
 class BatchEncoder:
     """Encodes texts as the library does, with ids of equal pre-tokens looked up."""
 
@@ -50,16 +58,16 @@ class BatchEncoder:
         self.first, self.size = np.zeros(1 << 14, dtype=np.int64), np.zeros(1 << 14, dtype=np.int64)
 
     def _add(self, pieces: list[str]) -> None:
-        for piece, ids in zip(pieces, self._ids(pieces), strict=True):
-            at = len(self.known)
-            while self.used + len(ids) > len(self.flat):
-                self.flat = np.concatenate([self.flat, np.zeros_like(self.flat)])
-            if at == len(self.first):
-                self.first, self.size = (np.concatenate([x, np.zeros_like(x)]) for x in (self.first, self.size))
-            self.flat[self.used : self.used + len(ids)] = ids
-            self.first[at], self.size[at] = self.used, len(ids)
-            self.used += len(ids)
-            self.known[piece] = at
+        found, at = self._ids(pieces), len(self.known)
+        sizes = np.fromiter(map(len, found), dtype=np.int64, count=len(found))
+        flat = np.fromiter(chain.from_iterable(found), dtype=np.int32, count=int(sizes.sum()))
+        self.flat = _with_room(self.flat, self.used + len(flat))
+        self.first, self.size = _with_room(self.first, at + len(found)), _with_room(self.size, at + len(found))
+        self.flat[self.used : self.used + len(flat)] = flat
+        self.size[at : at + len(found)] = sizes
+        self.first[at : at + len(found)] = self.used + np.cumsum(sizes) - sizes
+        self.used += len(flat)
+        self.known.update(zip(pieces, range(at, at + len(found)), strict=True))
 
     def slow_split(self, text: str) -> list[str]:
         """Pieces by the library's own splitting; a text with special strings is one piece."""
