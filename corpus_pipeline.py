@@ -41,7 +41,7 @@ def decontaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 def pieces(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Piece ids of every document, with their number and whether they decode to the text."""
-    coded = piece_encoder.decode_ids(piece_encoder.encode_texts(docs.select("doc_id", "text")))
+    coded = piece_encoder.encode_and_decode(docs.select("doc_id", "text"))
     restored = F.col("decoded") == F.coalesce("text", F.lit(""))
     return coded.select("doc_id", F.size("piece_ids").cast("long").alias("n_pieces"), restored.alias("restored"), "piece_ids")
 

@@ -23,7 +23,7 @@ def byte_letters() -> dict[int, str]:
     return {b: chr(b) for b in shown} | {b: chr(256 + i) for i, b in enumerate(others)}
 
 
-def _with_room(array: np.ndarray, size: int) -> np.ndarray:
+def with_room(array: np.ndarray, size: int) -> np.ndarray:
     """The array, doubled as often as ``size`` needs."""
     while size > len(array):
         array = np.concatenate([array, np.zeros_like(array)])
@@ -61,8 +61,8 @@ class BatchEncoder:
         found, at = self._ids(pieces), len(self.known)
         sizes = np.fromiter(map(len, found), dtype=np.int64, count=len(found))
         flat = np.fromiter(chain.from_iterable(found), dtype=np.int32, count=int(sizes.sum()))
-        self.flat = _with_room(self.flat, self.used + len(flat))
-        self.first, self.size = _with_room(self.first, at + len(found)), _with_room(self.size, at + len(found))
+        self.flat = with_room(self.flat, self.used + len(flat))
+        self.first, self.size = with_room(self.first, at + len(found)), with_room(self.size, at + len(found))
         self.flat[self.used : self.used + len(flat)] = flat
         self.size[at : at + len(found)] = sizes
         self.first[at : at + len(found)] = self.used + np.cumsum(sizes) - sizes

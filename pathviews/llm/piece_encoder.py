@@ -19,7 +19,9 @@ without doc_id are kept; an empty table gives an empty result; other columns are
 from __future__ import annotations
 
 import functools
+import math
 import re
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -28,6 +30,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from .common import ship_package, table
+from .encoder import with_room
 
 MARK = "▁"
 MODEL = "piece_bpe_32k.model"
@@ -87,7 +90,8 @@ class PieceTable:
         self.ids = {model.id_to_piece(i): i for i in usable}
         self.scores = {model.id_to_piece(i): model.get_score(i) for i in usable}
         self.merges = model_kind(model.serialized_model_proto()) == MERGING
-        self.longest = max(map(len, self.ids), default=1)
+        # Ends of pieces: beyond a string that ends none, no longer one is a piece.
+        self.suffixes = {p[n:] for p in self.ids for n in range(1, len(p))}
         self.worst = min(self.scores.values(), default=0.0) - UNKNOWN_PENALTY
         self.bytes_of = {i: bytes([b]) for b, i in self.byte_ids.items()} | {i: p.encode() for p, i in self.ids.items()}
         if any(MARK in p.lstrip(MARK) for p in self.ids):
@@ -95,6 +99,17 @@ class PieceTable:
         #: Characters that lie only in pieces of their own, so that words can be cut around them.
         self.lone = "\n" if not any("\n" in p and len(p) > 1 for p in self.ids) else ""
 
+    def pieces_before(self, word: str, end: int) -> list[str]:
+        """Pieces that end at a place of a word, the shortest first."""
+        found, ids, suffixes = [], self.ids, self.suffixes
+        for start in range(end - 1, -1, -1):
+            piece = word[start:end]
+            if piece in ids:
+                found.append(piece)
+            elif piece not in suffixes:
+                break
+        return found
+
     def unknown_ids(self, char: str) -> list[int]:
         data = char.encode()
         return [self.byte_ids[b] for b in data] if self.byte_ids else [self.unknown]
@@ -113,10 +128,10 @@ class ScoredSteps:
         """Length of the last piece of the first ``end`` characters, -1 for an unknown character."""
         best, scores = self.best, self.table.scores
         top, size = best[end - 1] + self.table.worst, -1
-        for start in range(max(0, end - self.table.longest), end):
-            score = scores.get(word[start:end])
-            if score is not None and best[start] + score > top:
-                top, size = best[start] + score, end - start
+        for piece in reversed(self.table.pieces_before(word, end)):
+            score = best[end - len(piece)] + scores[piece]
+            if score > top:
+                top, size = score, len(piece)
         best.append(top)
         return size
 
@@ -125,40 +140,81 @@ class MergedSteps:
     """Forward states of a merging model: the last piece, None for an unknown character."""
 
     #: Pairs of pieces that are remembered, at most.
-    MOST_PAIRS = 600_000
+    MOST_PAIRS = 400_000
 
     def __init__(self, table: PieceTable):
-        self.table, self.last, self.apart = table, [None], {}
+        self.table, self.last = table, [None]
+        self.made: dict[str, tuple[bool, float, str, str, bool]] = {}
+        self.apart: dict[tuple, bool] = {}
 
     def back_to(self, depth: int) -> None:
         del self.last[depth + 1 :]
 
-    def merged(self, text: str) -> list[str]:
-        """Pieces after merging neighbours, best score first and leftmost among equals."""
-        parts, scores = list(text), self.table.scores
+    def history(self, text: str) -> tuple[list[str], list[tuple[float, str, str]]]:
+        """Pieces after merging neighbours, best score first and leftmost among equals, and the merges."""
+        parts, scores, merges = list(text), self.table.scores, []
         while len(parts) > 1:
             ranks = [scores.get(a + b) for a, b in zip(parts, parts[1:], strict=False)]
             known = [r for r in ranks if r is not None]
             if not known:
                 break
             at = ranks.index(max(known))
+            merges.append((-ranks[at], parts[at], parts[at + 1]))
             parts[at : at + 2] = [parts[at] + parts[at + 1]]
-        return parts
+        return parts, merges
+
+    def piece(self, text: str) -> tuple[bool, float, str, str, bool]:
+        """Whether merging makes the piece of its text; its last merge's rank and halves; whether ranks only rose."""
+        found = self.made.get(text)
+        if found is None:
+            parts, merges = self.history(text)
+            rising = all(a[0] < b[0] for a, b in zip(merges, merges[1:], strict=False))
+            found = self.made[text] = (len(parts) == 1, *(merges[-1] if merges else (-math.inf, "", "")), rising)
+        return found
+
+    def stay_apart(self, a: str | None, b: str) -> bool:
+        """Whether merging the text of two pieces leaves just these two.
+
+        The merges inside both are undone, latest first; between two of them, the pieces on either side
+        of the border must not have had a better merge with each other. Where ranks of a piece's merges
+        do not rise, the order of merges is not known from ranks, and the text is merged anew.
+        """
+        right = self.piece(b)
+        if a is None:
+            return right[0]
+        left = self.piece(a)
+        if not (left[0] and right[0]):
+            return False
+        if not (left[4] and right[4]):
+            return self.history(a + b)[0] == [a, b]
+        scores, limit, equal = self.table.scores, math.inf, False
+        while True:
+            score = scores.get(a + b)
+            if score is not None and (-score < limit or equal and -score == limit):
+                return False
+            rank_a, rank_b = left[1], right[1]
+            if rank_a > rank_b:
+                limit, equal, a = rank_a, False, left[3]
+                left = self.piece(a)
+            elif rank_b > -math.inf:
+                limit, equal, b = rank_b, True, right[2]
+                right = self.piece(b)
+            else:
+                return True
 
     def step(self, word: str, end: int) -> int:
-        last, ids, apart = self.last, self.table.ids, self.apart
-        for start in range(max(0, end - self.table.longest), end):
-            piece = word[start:end]
-            if piece in ids:
-                pair = (last[start], piece)
-                fits = apart.get(pair)
-                if fits is None:
-                    if len(apart) > self.MOST_PAIRS:
-                        apart.clear()
-                    fits = apart[pair] = self.merged((pair[0] or "") + piece) == [p for p in pair if p]
-                if fits:
-                    last.append(piece)
-                    return end - start
+        last, apart = self.last, self.apart
+        for piece in reversed(self.table.pieces_before(word, end)):
+            size = len(piece)
+            pair = (last[end - size], piece)
+            fits = apart.get(pair)
+            if fits is None:
+                if len(apart) > self.MOST_PAIRS:
+                    apart.clear()
+                fits = apart[pair] = self.stay_apart(*pair)
+            if fits:
+                last.append(piece)
+                return size
         last.append(None)
         return -1
 
@@ -204,20 +260,27 @@ class PieceEncoder:
     def marked_words(self, text: str) -> list[str]:
         if not text:
             return []
-        text = text.replace(" ", MARK)
-        return self.cut.findall(MARK + text if self.add_prefix else text)
+        if "  " in text or "\0" in text or MARK in text or text[0] == " ":
+            text = text.replace(" ", MARK)
+            return self.cut.findall(MARK + text if self.add_prefix else text)
+        # Single blanks only: the same cuts, by plain replacements.
+        text = text.replace(" ", "\0" + MARK)
+        if self.table.lone:
+            text = text.replace(self.table.lone, f"\0{self.table.lone}\0")
+        words = (MARK + text if self.add_prefix else text).split("\0")
+        return [w for w in words if w] if "" in words else words
 
     def _add(self, words: list[str]) -> None:
-        for word, ids in zip(words, encode_sorted(words, self.table, self.walk), strict=True):
-            at = len(self.known)
-            while self.used + len(ids) > len(self.flat):
-                self.flat = np.concatenate([self.flat, np.zeros_like(self.flat)])
-            if at == len(self.first):
-                self.first, self.size = (np.concatenate([x, np.zeros_like(x)]) for x in (self.first, self.size))
-            self.flat[self.used : self.used + len(ids)] = ids
-            self.first[at], self.size[at] = self.used, len(ids)
-            self.used += len(ids)
-            self.known[word] = at
+        found, at = list(encode_sorted(words, self.table, self.walk)), len(self.known)
+        sizes = np.fromiter(map(len, found), dtype=np.int64, count=len(found))
+        flat = np.fromiter(chain.from_iterable(found), dtype=np.int32, count=int(sizes.sum()))
+        self.flat = with_room(self.flat, self.used + len(flat))
+        self.first, self.size = with_room(self.first, at + len(found)), with_room(self.size, at + len(found))
+        self.flat[self.used : self.used + len(flat)] = flat
+        self.size[at : at + len(found)] = sizes
+        self.first[at : at + len(found)] = self.used + np.cumsum(sizes) - sizes
+        self.used += len(flat)
+        self.known.update(zip(words, range(at, at + len(found)), strict=True))
 
     def encode(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
         """Ids of all texts end to end, and ids per text."""
@@ -228,10 +291,11 @@ class PieceEncoder:
             cut = self.marked_words(text)
             counts.append(len(cut))
             words += cut
-        fresh = set(words) - self.known.keys()
-        if fresh:
-            self._add(sorted(fresh))
-        codes = np.fromiter(map(self.known.__getitem__, words), dtype=np.int64, count=len(words))
+        found = list(map(self.known.get, words))
+        if None in found:
+            self._add(sorted({w for w, f in zip(words, found, strict=True) if f is None}))
+            found = list(map(self.known.__getitem__, words))
+        codes = np.array(found, dtype=np.int64)
         sizes = self.size[codes]
         ends = np.cumsum(sizes)
         places = np.repeat(self.first[codes] - (ends - sizes), sizes) + np.arange(int(ends[-1]) if len(ends) else 0)
@@ -268,10 +332,10 @@ def batches_of(texts: list[str], most: int = 2_000_000):
         yield run
 
 
-def encode_texts(docs: DataFrame, text: str = "text", model_path: str | None = None) -> DataFrame:
-    """Add piece_ids to the rows; a column of that name is replaced."""
+def _with_ids(docs: DataFrame, text: str, model_path: str | None, decoded: bool) -> DataFrame:
     ship_package(docs.sparkSession)
-    rest = [c for c in docs.columns if c != "piece_ids"]
+    more = ["piece_ids", "decoded"] if decoded else ["piece_ids"]
+    rest = [c for c in docs.columns if c not in more]
     place = rest.index(text)
 
     def made(batches):
@@ -281,13 +345,24 @@ def encode_texts(docs: DataFrame, text: str = "text", model_path: str | None = N
             for run in batches_of([t or "" for t in batch.column(place).to_pylist()]):
                 ids, sizes = encoder.encode(run)
                 offsets = np.concatenate([[0], np.cumsum(sizes)]).astype(np.int32)
-                listed = pa.ListArray.from_arrays(pa.array(offsets), pa.array(ids))
-                part = batch.slice(at, len(run))
-                yield pa.RecordBatch.from_arrays([*part.columns, listed], [*rest, "piece_ids"])
+                found = [pa.ListArray.from_arrays(pa.array(offsets), pa.array(ids))]
+                if decoded:
+                    found.append(pa.array([encoder.decode(ids[a:b]) for a, b in zip(offsets, offsets[1:], strict=False)], pa.string()))
+                yield pa.RecordBatch.from_arrays([*batch.slice(at, len(run)).columns, *found], [*rest, *more])
                 at += len(run)
 
     schema = docs.select(rest).schema.add("piece_ids", T.ArrayType(T.IntegerType()))
-    return docs.select(rest).mapInArrow(made, schema)
+    return docs.select(rest).mapInArrow(made, schema.add("decoded", "string") if decoded else schema)
+
+
+def encode_texts(docs: DataFrame, text: str = "text", model_path: str | None = None) -> DataFrame:
+    """Add piece_ids to the rows; a column of that name is replaced."""
+    return _with_ids(docs, text, model_path, decoded=False)
+
+
+def encode_and_decode(docs: DataFrame, text: str = "text", model_path: str | None = None) -> DataFrame:
+    """Add piece_ids and the text that they stand for, in one pass of one worker."""
+    return _with_ids(docs, text, model_path, decoded=True)
 
 
 def decode_ids(rows: DataFrame, ids: str = "piece_ids", name: str = "decoded", model_path: str | None = None) -> DataFrame:
@@ -307,8 +382,7 @@ def decode_ids(rows: DataFrame, ids: str = "piece_ids", name: str = "decoded", m
 
 def op5_shared_viterbi(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Ids of all documents, and whether they decode to the text."""
-    coded = encode_texts(table(spark, sf_dir, "documents").select("doc_id", "text"))
-    back = decode_ids(coded)
+    back = encode_and_decode(table(spark, sf_dir, "documents").select("doc_id", "text"))
     return back.select(
         "doc_id",
         F.size("piece_ids").cast("long").alias("n_pieces"),
