@@ -8,7 +8,8 @@ anchor repeats if two members agree in d bytes to the left and ``LENGTH`` - d to
 common prefixes of neighbours in both orders tell for all members at once.
 
 Groups beyond a limit are not gathered: their windows are hashed to 128 bits and counted by an
-aggregation instead. Copies of a text count once in all this and are removed whole.
+aggregation, which combines in each task, instead. Anchors that are frequent within a task are known to
+repeat, so they are dealt by a salt, too. Copies of a text are removed whole, whatever is found in them.
 
 Edge cases: null texts count as empty; texts shorter than ``LENGTH`` bytes stay; equal texts of that
 length or more are removed whole, repeated rows included; overlapping repeats inside one text count;
@@ -34,6 +35,8 @@ LENGTH, GRAM = 200, 64
 REACH = LENGTH - GRAM + 1
 #: Members of a group up to which pairs are compared, and up to which a group is gathered.
 FEW, MOST = 16, 20_000
+#: Rows of one hash among a hundred thousand or so beyond which the hash counts as frequent.
+FREQUENT = 16
 #: Bytes that are searched for anchors at once; places in it fit into the low bits of a key.
 PIECE, PLACE_BITS = 1 << 19, 20
 KEY = ["__k", "__c1", "__c2"]
@@ -101,8 +104,23 @@ def with_keys(docs: DataFrame) -> DataFrame:
 
 
 def anchor_rows(keyed: DataFrame) -> DataFrame:
-    """Anchors of all texts that are long enough; a task passes a content over that it has seen."""
-    names = ["h", "c1", "c2", "place", "k"]
+    """Anchors of all texts that are long enough; a task passes a content over that it has seen.
+
+    Salt 0 goes to the place where repeats of a hash are found. Of a hash that is frequent in a run of
+    rows, the first two go there, to tell others, and the rest are spread.
+    """
+    names = ["h", "salt", "c1", "c2", "place", "k"]
+
+    def out(found):
+        h, c1, c2, place, k = (np.concatenate(c) for c in zip(*found, strict=True))
+        order = np.argsort(h, kind="stable")
+        new = np.concatenate([[True], h[order][1:] != h[order][:-1]])
+        first = np.maximum.accumulate(np.where(new, np.arange(len(h)), 0))
+        sizes = np.diff(np.append(np.flatnonzero(new), len(h)))
+        nth, total = np.empty(len(h), dtype=np.int64), np.empty(len(h), dtype=np.int64)
+        nth[order], total[order] = np.arange(len(h)) - first, np.repeat(sizes, sizes)
+        salt = np.where((total > FREQUENT) & (nth >= 2), 1 + ((c1 ^ place) & 1023), 0)
+        return pa.RecordBatch.from_arrays([pa.array(c) for c in (h, salt, c1, c2, place, k)], names)
 
     def made(batches):
         seen: set[tuple[int, int]] = set()
@@ -121,40 +139,41 @@ def anchor_rows(keyed: DataFrame) -> DataFrame:
                 found.append((hashes.view(np.int64), *(np.full(len(place), keys[j][i]) for j in (1, 2)), packed, np.full(len(place), keys[0][i])))
                 size += len(place)
                 if size > 100_000:
-                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in zip(*found, strict=True)], names)
+                    yield out(found)
                     found, size = [], 0
             if found:
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in zip(*found, strict=True)], names)
+                yield out(found)
 
     rows = keyed.where(F.col("n_bytes") >= LENGTH).select("__text", *KEY)
-    return rows.mapInArrow(made, "h long, c1 long, c2 long, place long, k long")
+    return rows.mapInArrow(made, "h long, salt long, c1 long, c2 long, place long, k long")
 
 
 def repeated_anchors(rows: DataFrame) -> DataFrame:
-    """Anchors whose hash occurs at two places or more, one row per place of a content.
+    """Anchors whose hash occurs at two places or more.
 
     The rows come sorted, so a task needs only the last row of a hash to tell, whatever its number.
+    Salted rows are known to repeat.
     """
     names = ["h", "c1", "c2", "place", "k"]
 
     def made(batches):
         # The last row waits for the next batch; ``due`` says that its hash occurred before it.
-        held, due = np.zeros((0, 5), dtype=np.int64), False
+        held, due = np.zeros((0, 6), dtype=np.int64), False
         for batch in batches:
-            rows = np.concatenate([held, np.stack([batch.column(i).to_numpy() for i in range(5)], axis=1)])
+            rows = np.concatenate([held, np.stack([batch.column(i).to_numpy() for i in range(6)], axis=1)])
             if not len(rows):
                 continue
             # Copies of a content share all but k, of which the first is the smallest.
-            rows = rows[np.concatenate([[True], (rows[1:, :4] != rows[:-1, :4]).any(axis=1)])]
-            same = rows[1:, 0] == rows[:-1, 0]
-            twice = np.concatenate([[due], same]) | np.append(same, False)
+            rows = rows[np.concatenate([[True], (rows[1:, :5] != rows[:-1, :5]).any(axis=1)])]
+            same = (rows[1:, :2] == rows[:-1, :2]).all(axis=1)
+            twice = np.concatenate([[due], same]) | np.append(same, False) | (rows[:, 1] > 0)
             held, due, out = rows[-1:], bool(twice[-1]), rows[:-1][twice[:-1]]
             if len(out):
-                yield pa.RecordBatch.from_arrays([pa.array(c.copy()) for c in out.T], names)
+                yield pa.RecordBatch.from_arrays([pa.array(out[:, i].copy()) for i in (0, 2, 3, 4, 5)], names)
         if due:
-            yield pa.RecordBatch.from_arrays([pa.array(c.copy()) for c in held.T], names)
+            yield pa.RecordBatch.from_arrays([pa.array(held[:, i].copy()) for i in (0, 2, 3, 4, 5)], names)
 
-    dealt = rows.repartition("h").sortWithinPartitions("h", "c1", "c2", "place", "k")
+    dealt = rows.repartition("h", "salt").sortWithinPartitions("h", "salt", "c1", "c2", "place", "k")
     return dealt.mapInArrow(made, "h long, c1 long, c2 long, place long, k long")
 
 
@@ -215,69 +234,73 @@ def repeats_in_group(members: list[tuple[int, bytes]]) -> list[list[tuple[int, i
     return found
 
 
-MARKS = "k long, c1 long, c2 long, start long, stop long, w1 long, w2 long"
-
+MARKS = "k long, c1 long, c2 long, start long, stop long"
 
-def mark_groups(batches, most: int):
-    """Spans to remove from each member of a sorted stream of groups.
 
-    Members of a group beyond ``most`` go out window by window, with a hash to be counted.
-    """
+def mark_groups(batches):
+    """Spans to remove from each member of a sorted stream of groups."""
     names = [x.split()[0] for x in MARKS.split(", ")]
 
-    def batch_of(rows):
-        return pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*rows, strict=True)], names)
-
     def spans(group):
         if len(group) < 2:
             return []
         rows = []
         for (k, c1, c2, place, _), found in zip(group, repeats_in_group([(g[3], g[4]) for g in group]), strict=True):
             for low, high in found:
-                rows.append((k, c1, c2, (place >> 16) - high, (place >> 16) - low + LENGTH, None, None))
+                rows.append((k, c1, c2, (place >> 16) - high, (place >> 16) - low + LENGTH))
         return rows
 
-    def windows(k, c1, c2, place, data):
-        start = (place >> 16) - (place >> 8 & 255)
-        for i in range(len(data) - LENGTH + 1):
-            d = xxhash.xxh3_128_digest(data[i : i + LENGTH])
-            yield (k, c1, c2, start + i, start + i + LENGTH, int.from_bytes(d[:8], "big", signed=True), int.from_bytes(d[8:], "big", signed=True))
+    def batch_of(rows):
+        return pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*rows, strict=True)], names)
 
-    out, group, hash_, many, last = [], [], None, False, None
+    out, group, hash_ = [], [], None
     for batch in batches:
         for h, *member in zip(*(batch.column(i).to_pylist() for i in range(6)), strict=True):
             if h != hash_:
-                out += [] if many else spans(group)
-                group, hash_, many, last = [], h, False, None
-            elif member[:4] == last:
+                out += spans(group)
+                group, hash_ = [], h
+            elif member[:4] == group[-1][:4]:
                 continue  # a repeated row of the same document
-            last = member[:4]
-            if many:
-                out += windows(*member)
-            else:
-                group.append(member)
-                if len(group) > most:
-                    many, _ = True, out.extend(w for g in group for w in windows(*g))
-                    group = []
+            group.append(member)
             if len(out) >= 50_000:
                 yield batch_of(out)
                 out = []
-    out += [] if many else spans(group)
+    out += spans(group)
     if out:
         yield batch_of(out)
 
 
+def window_rows(found: DataFrame) -> DataFrame:
+    """Every window of segments with its 128-bit hash."""
+    names = ["k", "c1", "c2", "start", "w1", "w2"]
+
+    def made(batches):
+        for batch in batches:
+            for k, c1, c2, place, data in zip(*(batch.column(i).to_pylist() for i in range(1, 6)), strict=True):
+                n, start = len(data) - LENGTH + 1, (place >> 16) - (place >> 8 & 255)
+                hashes = b"".join(xxhash.xxh3_128_digest(data[i : i + LENGTH]) for i in range(n))
+                w = np.frombuffer(hashes, dtype="<i8").reshape(n, 2)
+                same = [np.full(n, x) for x in (k, c1, c2)]
+                yield pa.RecordBatch.from_arrays([pa.array(c) for c in (*same, start + np.arange(n), w[:, 0].copy(), w[:, 1].copy())], names)
+
+    return found.mapInArrow(made, ", ".join(f"{n} long" for n in names))
+
+
 def marks(keyed: DataFrame, most: int = MOST) -> DataFrame:
-    """Spans (key, start, stop) of repeated windows, of one row per content; spans may overlap."""
+    """Spans (key, start, stop) of repeated windows; spans may overlap."""
     ship_package(keyed.sparkSession)
-    found = segments(keyed, repeated_anchors(anchor_rows(keyed)))
-    dealt = found.repartition("h").sortWithinPartitions("h", "k", "c1", "c2", "place")
-    first = stored(dealt.mapInArrow(lambda batches: mark_groups(batches, most), MARKS), "repeat-marks")
-    spans, single = first.where("w1 IS NULL"), first.where("w1 IS NOT NULL")
-    if not single.isEmpty():
+    repeated = stored(repeated_anchors(anchor_rows(keyed)), "repeated-anchors")
+    large = stored(repeated.groupBy("h").count().where(F.col("count") > most).select("h"), "large-groups")
+    single = None
+    if not large.isEmpty():
+        windows = window_rows(segments(keyed, repeated.join(large, "h", "left_semi").select(repeated.columns)))
         own = F.xxhash64("k", "c1", "c2", "start")
-        twice = single.groupBy("w1", "w2").agg(F.min(own).alias("a"), F.max(own).alias("b")).where("a <> b").select("w1", "w2")
-        spans = spans.unionByName(single.join(twice, ["w1", "w2"]).select(first.columns))
+        twice = windows.groupBy("w1", "w2").agg(F.min(own).alias("a"), F.max(own).alias("b")).where("a <> b").select("w1", "w2")
+        single = windows.join(twice, ["w1", "w2"]).select("k", "c1", "c2", "start", (F.col("start") + LENGTH).alias("stop"))
+        repeated = repeated.join(large, "h", "left_anti").select(repeated.columns)
+    dealt = segments(keyed, repeated).repartition("h").sortWithinPartitions("h", "k", "c1", "c2", "place")
+    spans = dealt.mapInArrow(mark_groups, MARKS)
+    spans = spans if single is None else spans.unionByName(single)
     return spans.select(F.col("k").alias(KEY[0]), F.col("c1").alias(KEY[1]), F.col("c2").alias(KEY[2]), "start", "stop")
 
 
