@@ -30,6 +30,13 @@ def with_room(array: np.ndarray, size: int) -> np.ndarray:
     return array
 
 
+class Known(dict):
+    """Codes of pieces, -1 for those that are not known."""
+
+    def __missing__(self, key):
+        return -1
+
+
 class BatchEncoder:
     """Encodes texts as the library does, with ids of equal pre-tokens looked up."""
 
@@ -49,11 +56,13 @@ class BatchEncoder:
         """Ids of each piece from the library."""
         if self.model is None or any(m in p for m in self.marks for p in pieces):
             return [e.ids for e in self.tokenizer.encode_batch(pieces, add_special_tokens=False)]
-        tokenize, letters = self.model.tokenize, byte_letters()
-        return [[t.id for t in tokenize(p.encode().decode("latin-1").translate(letters))] for p in pieces]
+        tokenize, letters, blank = self.model.tokenize, byte_letters(), byte_letters()[32]
+        plain = [p[0] == " " and p.isascii() and p[1:].isalnum() for p in pieces]
+        shown = [blank + p[1:] if easy else p.encode().decode("latin-1").translate(letters) for p, easy in zip(pieces, plain, strict=True)]
+        return [[t.id for t in tokenize(p)] for p in shown]
 
     def _forget(self) -> None:
-        self.known: dict[str, int] = {}
+        self.known = Known()
         self.flat, self.used = np.zeros(1 << 16, dtype=np.int32), 0
         self.first, self.size = np.zeros(1 << 14, dtype=np.int64), np.zeros(1 << 14, dtype=np.int64)
 
@@ -78,11 +87,13 @@ class BatchEncoder:
     def codes(self, pieces: list[str]) -> np.ndarray:
         if len(self.known) > MOST_REMEMBERED:
             self._forget()
-        found = list(map(self.known.get, pieces))
-        if None in found:
-            self._add(list(dict.fromkeys(p for p, f in zip(pieces, found, strict=True) if f is None)))
-            found = list(map(self.known.__getitem__, pieces))
-        return np.array(found, dtype=np.int64)
+        found = np.fromiter(map(self.known.__getitem__, pieces), dtype=np.int64, count=len(pieces))
+        missing = np.flatnonzero(found < 0).tolist()
+        if missing:
+            lost = [pieces[i] for i in missing]
+            self._add(list(dict.fromkeys(lost)))
+            found[missing] = list(map(self.known.__getitem__, lost))
+        return found
 
     def sizes(self, pieces: list[str]) -> np.ndarray:
         """Number of ids of each piece."""

@@ -100,7 +100,11 @@ def split_batch(texts: list[str], slow, chunk: int = 200_000, marks: tuple[str,
             # NULs are pieces too, except the last, at which the list ends.
             bounds = np.searchsorted(starts, stops)
             counts = np.diff(np.concatenate([[-1], bounds])) - 1
+            low, kept = 0, pieces
             if len(part) > 1:
-                pieces = [p for p in pieces if p != "\0"]
-            yield at, pieces, counts.tolist()
+                kept = []
+                for high in bounds.tolist():
+                    kept += pieces[low:high]
+                    low = high + 1
+            yield at, kept, counts.tolist()
         at = end

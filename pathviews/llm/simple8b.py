@@ -25,11 +25,20 @@ def _steps(values: np.ndarray) -> np.ndarray:
         count, bits = LAYOUT[s]
         if count > n:
             break
-        over = np.concatenate([[0], np.cumsum(values >= np.uint64(1 << bits), dtype=np.int32)])
-        fits = np.flatnonzero(over[count:] == over[:-count])
-        if not len(fits):
+        under = values < np.uint64(1 << bits)
+        if under.all():
+            selector[: n - count + 1] = s
+            continue
+        if count <= 8:
+            fits = under[: n - count + 1].copy()
+            for k in range(1, count):
+                fits &= under[k : n - count + 1 + k]
+        else:
+            over = np.concatenate([[0], np.cumsum(~under, dtype=np.int32)])
+            fits = over[count:] == over[:-count]
+        if not fits.any():
             break
-        selector[fits] = s
+        selector[: n - count + 1][fits] = s
     return selector
 
 
