@@ -27,7 +27,7 @@ _GRAPHS: dict[tuple[str, str, str], EdgeGraph] = {}
 
 
 def graph(spark: SparkSession, sf_dir: str, name: str) -> EdgeGraph:
-    """A derived graph, built once per session and kept as a checkpointed table."""
+    """A derived graph, built once per session and kept as a table in the shared folder."""
     key = (spark.sparkContext.applicationId, sf_dir, name)
     if key not in _GRAPHS:
         made = build_graph(spark, sf_dir, name)

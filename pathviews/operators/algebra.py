@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 
 from ..plans import rpq as q
 from ..sources.graph import EdgeGraph
-from ..sources.shared import settled
+from ..sources.shared import settled, settled_and_counted
 
 #: Rounds after which the known pairs of a closure become one table again.
 FOLD = 8
@@ -111,17 +111,16 @@ def closure(
 
     Candidates filter where paths begin (or, without source candidates, where they end), never the
     body: steps between must stay possible. Each round extends the newest pairs only, and its result is
-    checkpointed, so that lost executors cost one round and plans stay short. ``doubling`` joins the
+    written to the shared folder, so that lost executors cost one round and plans stay short. ``doubling`` joins the
     newest pairs with all known ones instead, for fewer and larger rounds.
     """
     if srcs is None and dsts is not None:
         return flipped(closure(flipped(body), star, srcs=dsts, strategy=strategy, most_rounds=most_rounds, work=work))
     steps = body.df.persist()
     work = Counter() if work is None else work
-    delta = settled(restrict(PairSet(steps), srcs=srcs).df.distinct() if srcs is not None else steps)
+    delta, size = settled_and_counted(restrict(PairSet(steps), srcs=srcs).df.distinct() if srcs is not None else steps)
     known, parts, rounds = delta, 1, 1
     whole = strategy == "doubling" and srcs is None
-    size = delta.count()
     work["pairs"] += size
     while size and (most_rounds is None or rounds < most_rounds):
         reached = joined(delta, known if whole else steps)
@@ -130,8 +129,7 @@ def closure(
         old = known.select(F.col("src").alias("s"), F.col("dst").alias("d"))
         fresh = reached.distinct()
         fresh = fresh.join(old, (fresh.src == old.s) & (fresh.dst == old.d), "left_anti")
-        delta = settled(fresh)
-        size = delta.count()
+        delta, size = settled_and_counted(fresh)
         work["pairs"] += size
         work["rounds"] += 1
         rounds, parts = rounds + 1, parts + 1

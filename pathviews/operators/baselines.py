@@ -13,7 +13,7 @@ from ..plans import automata as auto
 from ..plans import rpq as q
 from ..plans.estimate import Estimate, Estimator
 from ..sources.graph import EdgeGraph
-from ..sources.shared import settled
+from ..sources.shared import settled, settled_and_counted
 from . import algebra as alg
 from .algebra import PairSet
 
@@ -32,7 +32,7 @@ def walk(g: EdgeGraph, a: auto.Automaton, starts: frozenset[int], srcs: DataFram
     """Pairs (src, dst) of walks of one step or more from a start state to an accepting one.
 
     The frontier holds (source, node, state) from every possible source; known triples are not visited
-    again. Each round is checkpointed.
+    again. Each round is written to the shared folder.
     """
     rows = a.rows()
     spark = g.edges.sparkSession
@@ -42,16 +42,16 @@ def walk(g: EdgeGraph, a: auto.Automaton, starts: frozenset[int], srcs: DataFram
     first = moves.where(F.col("state").isin(sorted(starts)))
     if srcs is not None:
         first = first.join(srcs.select(F.col("id").alias("near")), "near", "left_semi")
-    delta = settled(first.select(F.col("near").alias("origin"), F.col("far").alias("node"), F.col("next").alias("at")).distinct())
-    known, size, parts = delta, delta.count(), 1
+    delta, size = settled_and_counted(first.select(F.col("near").alias("origin"), F.col("far").alias("node"), F.col("next").alias("at")).distinct())
+    known, parts = delta, 1
     work["pairs"] += size
     while size:
         ahead = delta.join(moves, (delta.node == moves.near) & (delta["at"] == moves.state))
         reached = ahead.select("origin", F.col("far").alias("node"), F.col("next").alias("at")).distinct()
         old = known.select(F.col("origin").alias("o"), F.col("node").alias("n"), F.col("at").alias("s"))
         fresh = reached.join(old, (reached.origin == old.o) & (reached.node == old.n) & (reached["at"] == old.s), "left_anti")
-        delta = settled(fresh)
-        size, parts = delta.count(), parts + 1
+        delta, size = settled_and_counted(fresh)
+        parts += 1
         work["pairs"] += size
         work["rounds"] += 1
         if size:

@@ -120,8 +120,8 @@ class Evaluator:
         first, then = self.pairs(self.dag.node(head)), self.pairs(self._planned(rest))
         whole = alg.concat(first, then)
         seed = alg.restrict(whole, srcs).df if srcs is not None else whole.df
-        known = delta = alg.settled(seed.distinct())
-        size = delta.count()
+        delta, size = alg.settled_and_counted(seed.distinct())
+        known = delta
         while size:
             step = alg.joined(delta, first.df)
             if first.has_eps:
@@ -131,8 +131,7 @@ class Evaluator:
                 reached = reached.unionByName(step)
             old = known.select(F.col("src").alias("s"), F.col("dst").alias("d"))
             fresh = reached.distinct()
-            delta = alg.settled(fresh.join(old, (fresh.src == old.s) & (fresh.dst == old.d), "left_anti"))
-            size = delta.count()
+            delta, size = alg.settled_and_counted(fresh.join(old, (fresh.src == old.s) & (fresh.dst == old.d), "left_anti"))
             self.work["pairs"] += size
             self.work["rounds"] += 1
             known = known.unionByName(delta) if size else known

@@ -3,9 +3,11 @@
 from __future__ import annotations
 
 import tempfile
+import uuid
 from pathlib import Path
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, Observation, SparkSession
+from pyspark.sql import functions as F
 
 
 def shared_folder(spark: SparkSession) -> str:
@@ -17,9 +19,18 @@ def shared_folder(spark: SparkSession) -> str:
     return folder
 
 
-def settled(frame: DataFrame) -> DataFrame:
-    """The frame computed once, its lineage cut by a reliable checkpoint."""
+def settled_and_counted(frame: DataFrame) -> tuple[DataFrame, int]:
+    """The frame written once as a table in the shared folder and read again, and its number of rows.
+
+    A written table cuts lineage and survives lost executors as a reliable checkpoint does, but is
+    computed once instead of twice; the rows are counted on the way.
+    """
     spark = frame.sparkSession
-    if not spark.sparkContext.getCheckpointDir():
-        spark.sparkContext.setCheckpointDir(shared_folder(spark))
-    return frame.checkpoint(eager=True)
+    path = f"{shared_folder(spark)}/settled-{uuid.uuid4().hex}"
+    seen = Observation()
+    frame.observe(seen, F.count(F.lit(1)).alias("n")).write.parquet(path)
+    return spark.read.schema(frame.schema).parquet(path), int(seen.get["n"])
+
+
+def settled(frame: DataFrame) -> DataFrame:
+    return settled_and_counted(frame)[0]

@@ -40,7 +40,7 @@ class ChainMaintainer:
 
     A batch's events must be later than those of the same user before. The last event of each user
     joins the batch's first to one edge; the closure grows by the pairs that a new edge completes.
-    State is kept as checkpointed tables.
+    State is kept as tables in the shared folder.
     """
 
     def __init__(self, spark: SparkSession, label: str):
