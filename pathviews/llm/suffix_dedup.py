@@ -19,7 +19,6 @@ marking operators and kept by ``remove_repeats``.
 
 from __future__ import annotations
 
-import hashlib
 
 import numpy as np
 import pyarrow as pa
