@@ -24,7 +24,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import golay
+from . import golay, shingles
 from .common import checkpointed, ship_package, stored, table
 from .components import connected_components
 
@@ -227,43 +227,76 @@ def links(prints: DataFrame) -> DataFrame:
     return found.distinct()
 
 
-def classes(prints: DataFrame, families: int = 1) -> DataFrame:
-    """The component of every row: doc_id, the fingerprints and component_id, the smallest doc_id reachable."""
-    nodes, all_links = prints, None
-    for f in range(families):
-        fp = f"fp{f}"
-        found = links(prints.select(F.col(fp).alias("fp")).distinct())
-        if families == 1:
-            all_links = found
-        else:
-            # Documents of one fingerprint hang on the smallest of them, fingerprints on each other through these.
-            least = prints.where("doc_id IS NOT NULL").groupBy(fp).agg(F.min("doc_id").alias("low"))
-            own = prints.where("doc_id IS NOT NULL").join(least, fp).select(F.col("doc_id").alias("a"), F.col("low").alias("b"))
-            ends = found.join(least.select(F.col(fp).alias("a"), F.col("low").alias("x")), "a").join(least.select(F.col(fp).alias("b"), F.col("low").alias("y")), "b")
-            more = own.union(ends.select("x", "y"))
-            all_links = more if all_links is None else all_links.union(more)
-    if families > 1:
-        roots = connected_components(all_links)
-        return nodes.join(roots.withColumnRenamed("node", "doc_id"), "doc_id", "left").select(*prints.columns, F.coalesce("root", "doc_id").alias("component_id"))
-    roots = connected_components(all_links)
+def classes(prints: DataFrame) -> DataFrame:
+    """The component of every row: doc_id, the fingerprint and component_id, the smallest doc_id reachable."""
+    roots = connected_components(links(prints.select(F.col("fp0").alias("fp")).distinct()))
     low = prints.groupBy("fp0").agg(F.min("doc_id").alias("low"))
     rooted = low.join(roots.withColumnRenamed("node", "fp0"), "fp0", "left").withColumn("root", F.coalesce("root", "fp0"))
     smallest = rooted.groupBy("root").agg(F.min("low").alias("component_id"))
     return prints.join(rooted.join(smallest, "root").select("fp0", "component_id"), "fp0", "left").select(*prints.columns, "component_id")
 
 
+def described(docs: DataFrame, families: int) -> DataFrame:
+    """doc_id, fingerprints of distinct words (fp0, fp1, ...), five-word shingles and node, a hash of these, per document with doc_id."""
+    ship_package(docs.sparkSession)
+
+    def made(batches):
+        for batch in batches:
+            texts = batch.column(1).cast(pa.binary()).to_pylist()
+            out, sets = np.zeros((families, len(texts)), dtype=np.int64), []
+            for i, text in enumerate(texts):
+                words = (text or b"").lower().split()
+                known = {w: xxhash.xxh64_intdigest(w, SEED) for w in dict.fromkeys(words)}
+                hashes = np.fromiter(known.values(), dtype=np.uint64, count=len(known))
+                for family in range(families):
+                    out[family, i] = fingerprint(mixed(hashes, family))
+                sets.append(shingles.shingle_set(words, known))
+            ends = np.cumsum([0, *map(len, sets)]).astype(np.int32)
+            flat = np.concatenate(sets) if sets else np.zeros(0, dtype=np.int64)
+            arrays = [batch.column(0), *map(pa.array, out), pa.ListArray.from_arrays(pa.array(ends), pa.array(flat))]
+            yield pa.RecordBatch.from_arrays(arrays, ["doc_id", *(f"fp{f}" for f in range(families)), "shingles"])
+
+    schema = "doc_id long, " + ", ".join(f"fp{f} long" for f in range(families)) + ", shingles array<long>"
+    rows = docs.where("doc_id IS NOT NULL").select(F.col("doc_id").cast("long"), "text").mapInArrow(made, schema)
+    return rows.withColumn("node", F.xxhash64("shingles"))
+
+
+def fingerprint_pairs(prints: DataFrame, families: int) -> DataFrame:
+    """Pairs (a, b) of nodes with near fingerprints in one of the families."""
+    pairs = None
+    for f in range(families):
+        fp = f"fp{f}"
+        found = links(prints.select(F.col(fp).alias("fp")).distinct())
+        # Nodes of one fingerprint hang on the smallest of them, fingerprints on each other through these.
+        least = prints.groupBy(fp).agg(F.min("node").alias("low"))
+        own = prints.join(least, fp).select(F.col("node").alias("a"), F.col("low").alias("b"))
+        ends = found.join(least.select(F.col(fp).alias("a"), F.col("low").alias("x")), "a").join(least.select(F.col(fp).alias("b"), F.col("low").alias("y")), "b")
+        more = own.union(ends.select("x", "y"))
+        pairs = more if pairs is None else pairs.union(more)
+    return pairs.where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+
+
 def keep_one(docs: DataFrame, families: int = 4) -> DataFrame:
     """Documents with one of each near-duplicate group: the row with the smallest doc_id.
 
-    Fingerprints of distinct words change little under edits that break many shingles: four independent
-    families find nearly all pairs whose five-word shingles have a Jaccard similarity of 0.8 or more. Rows
+    Near duplicates have five-word shingles with a Jaccard similarity of 0.8 or more; groups are components
+    of such pairs. Four families of fingerprints of distinct words, which change little under scattered
+    edits, link most of them; all others between different groups are found by their first shingles. Rows
     that repeat a doc_id count as copies of each other; rows without doc_id are kept.
     """
-    prints = stored(fingerprints(docs, width=1, distinct=True, families=families), "fingerprints")
-    found = classes(prints, families)
-    gone = found.where("doc_id <> component_id").select("doc_id").distinct()
+    prints = stored(described(docs, families), "fingerprints")
+    nodes = stored(prints.groupBy("node").agg(F.first("shingles").alias("shingles")), "shingle-sets")
+    ids = prints.select("doc_id", "node").distinct()
+    own = ids.join(ids.groupBy("doc_id").agg(F.min("node").alias("low")), "doc_id").where("node <> low").select(F.col("low").alias("a"), F.col("node").alias("b"))
+    near = checkpointed(fingerprint_pairs(prints.drop("shingles"), families).union(own))
+    roots = checkpointed(connected_components(near))
+    more = checkpointed(shingles.similar(checkpointed(shingles.candidates(nodes, roots)), nodes))
+    roots = connected_components(near.union(more))
+    rooted = ids.join(roots, "node", "left").select("doc_id", F.coalesce("root", "node").alias("root"))
+    lowest = rooted.groupBy("root").agg(F.min("doc_id").alias("low"))
+    gone = rooted.join(lowest, "root").where("doc_id <> low").select("doc_id").distinct()
     left = docs.join(gone, "doc_id", "left_anti")
-    twice = checkpointed(prints.where("doc_id IS NOT NULL").groupBy("doc_id").count().where("count > 1").select("doc_id"))
+    twice = checkpointed(prints.groupBy("doc_id").count().where("count > 1").select("doc_id"))
     if twice.isEmpty():
         return left.select(docs.columns)
     once = left.join(twice, "doc_id", "left_anti").select(docs.columns)

@@ -340,3 +340,44 @@ def test_pipeline(spark, odd):
     assert {r.doc_id for r in corpus_pipeline.run(spark, DATA).select("doc_id").collect()} == ids
     labels = {r.doc_id: r.quality for r in spark.read.parquet(f"{DATA}/labels.parquet").collect()}
     assert ids and not any(labels.get(i) == 0 for i in ids)
+
+
+def brute_kept(rows):
+    """Ids that stay when components of five-word shingle sets with similarity of 0.8 or more keep their smallest id."""
+    sets = []
+    for _, text in rows:
+        w = (text or "").lower().split()
+        sets.append({tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} if w else set())
+    root = list(range(len(rows)))
+
+    def top(i):
+        while root[i] != i:
+            i = root[i]
+        return i
+
+    for j in range(len(rows)):
+        for i in range(j):
+            if sets[i] == sets[j] or 5 * len(sets[i] & sets[j]) >= 4 * len(sets[i] | sets[j]):
+                a, b = sorted((top(i), top(j)))
+                root[b] = a
+    return {rows[i][0] for i in range(len(rows)) if top(i) == i}
+
+
+def test_near_copies_with_block_edits_are_found(spark):
+    """Passages appended, inserted and cut, single words changed, to just above and just below the threshold."""
+    draw = random.Random(12)
+    made = lambda n: [f"w{draw.randrange(3000)}" for _ in range(n)]
+    rows, common = [], made(60)
+    for n in (60, 200, 400, 900):
+        for share in (0.05, 0.12, 0.17, 0.19, 0.24):
+            base, k = common + made(n), max(1, round(share * (n + 60)))
+            at = draw.randrange(len(base) - k)
+            few = list(base)
+            for i in draw.sample(range(len(few)), max(1, k // 10)):
+                few[i] = "zz"
+            for words in (base, base + made(k), base[:at] + made(k) + base[at:], base[:at] + base[at + k :], few):
+                rows.append((len(rows), " ".join(words)))
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    want = brute_kept(rows)
+    assert 20 < len(want) < 60
+    assert {r.doc_id for r in simhash.keep_one(docs).collect()} <= want
