@@ -281,14 +281,15 @@ def keep_one(docs: DataFrame, families: int = 4) -> DataFrame:
 
     Near duplicates have five-word shingles with a Jaccard similarity of 0.8 or more; groups are components
     of such pairs. Four families of fingerprints of distinct words, which change little under scattered
-    edits, link most of them; all others between different groups are found by their first shingles. Rows
-    that repeat a doc_id count as copies of each other; rows without doc_id are kept.
+    edits, propose most of them; all others between different groups are found by their first shingles. No
+    pair counts before its shingles are compared, and texts with equal shingles are one. Rows that repeat a doc_id count as copies of each other; rows without doc_id are kept.
     """
     prints = stored(described(docs, families), "fingerprints")
     nodes = stored(prints.groupBy("node").agg(F.first("shingles").alias("shingles")), "shingle-sets")
     ids = prints.select("doc_id", "node").distinct()
     own = ids.join(ids.groupBy("doc_id").agg(F.min("node").alias("low")), "doc_id").where("node <> low").select(F.col("low").alias("a"), F.col("node").alias("b"))
-    near = checkpointed(fingerprint_pairs(prints.drop("shingles"), families).union(own))
+    near = checkpointed(fingerprint_pairs(prints.drop("shingles"), families))
+    near = checkpointed(shingles.similar(near, nodes).union(own))
     roots = checkpointed(connected_components(near))
     more = checkpointed(shingles.similar(checkpointed(shingles.candidates(nodes, roots)), nodes))
     roots = connected_components(near.union(more))

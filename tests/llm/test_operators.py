@@ -381,3 +381,19 @@ def test_near_copies_with_block_edits_are_found(spark):
     want = brute_kept(rows)
     assert 20 < len(want) < 60
     assert {r.doc_id for r in simhash.keep_one(docs).collect()} <= want
+
+
+def test_look_alikes_stay(spark):
+    """Texts of the same words in another order, or with repeats, and pairs just below the threshold are no copies."""
+    draw = random.Random(5)
+    rows = []
+    for n in (40, 300, 700):
+        base = [f"w{draw.randrange(3000)}" for _ in range(n)]
+        other = draw.sample(base, n)
+        spread = [w if i % 22 else "zz" for i, w in enumerate(base)]
+        for words in (base, other, base + base[::-1], spread, [*base, "zz", "zz"], base[: int(0.75 * n)]):
+            rows.append((len(rows), " ".join(words)))
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    want = brute_kept(rows)
+    assert len(want) == 15
+    assert {r.doc_id for r in simhash.keep_one(docs).collect()} == want
