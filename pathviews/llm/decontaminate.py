@@ -4,7 +4,10 @@ Texts become lower-case words of letters and digits. Every place of a document i
 fixed masks of six words that skip some places between; equal hashes of a benchmark item are hits. A
 hit fixes how the item lies against the document (its diagonal); on each diagonal the item's words are
 compared with the document's, and the document is contaminated if some window of ``WINDOW`` words, or
-of the whole item where it is shorter, agrees in at least ``SHARE`` of its places. The masks together
+of the whole item where it is shorter, agrees in at least ``SHARE`` of its places. A window may reach
+beyond the document's ends; the places there do not agree. So the shortest verbatim run that is surely found
+is 16 words of an item of 20 or more, in mid-document, at an end or as the whole document, and
+ceil(0.8 n) words of an item of n words; shorter runs of an item are no leak by this rule. The masks together
 hit every full window that agrees so far, wherever its differing words are; for items shorter than a
 window a few placings of the differing words can escape them, so there a hit is part of the rule.
 
@@ -76,8 +79,9 @@ def leaks(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     against = F.slice("__item", F.greatest(-F.col("__shift"), F.lit(0)) + 1, F.size("__part"))
     same = laid.withColumn("__same", F.zip_with("__part", against, lambda a, b: (a == b).cast("int")))
     window = F.least(F.lit(WINDOW), F.size("__item"))
-    same = same.withColumn("__window", window).where(F.size("__same") >= F.col("__window"))
-    starts = F.sequence(F.lit(1), F.size("__same") - F.col("__window") + 1)
+    # Where the document begins or ends inside the item, fewer places than a window are left to agree.
+    same = same.withColumn("__window", window).where(F.size("__same") >= F.ceil(F.lit(SHARE) * F.col("__window")))
+    starts = F.sequence(F.lit(1), F.greatest(F.size("__same") - F.col("__window") + 1, F.lit(1)))
     counts = F.transform(starts, lambda s: F.aggregate(F.slice("__same", s, F.col("__window")), F.lit(0), lambda acc, x: acc + x))
     sure = same.where(F.array_max(counts) >= F.ceil(F.lit(SHARE) * F.col("__window")))
     return sure.groupBy("__r1", "__r2").agg(F.sort_array(F.collect_set("item_id")).alias("items"), F.count("*").alias("n_places"))

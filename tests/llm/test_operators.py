@@ -397,3 +397,13 @@ def test_look_alikes_stay(spark):
     want = brute_kept(rows)
     assert len(want) == 15
     assert {r.doc_id for r in simhash.keep_one(docs).collect()} == want
+
+
+def test_leaks_at_the_ends_of_documents(spark):
+    """Sixteen words of a longer item are a leak wherever the document begins or ends."""
+    item, pad = [f"i{k}" for k in range(40)], [f"p{k}" for k in range(25)]
+    three = [w if k not in (5, 9, 14) else "zz" for k, w in enumerate(item[12:31])]
+    texts = [item[7:23], item[24:] + pad, pad + item[:16], pad + item[9:25] + pad, three, item[:15], pad + item[:15], item[25:] + pad]
+    docs = spark.createDataFrame([(i, " ".join(t)) for i, t in enumerate(texts)], "doc_id long, text string")
+    bench = spark.createDataFrame([(1, " ".join(item))], "item_id long, text string")
+    assert {r.doc_id for r in docs.select("doc_id").subtract(decontaminate.clean(docs, bench).select("doc_id")).collect()} == {0, 1, 2, 3, 4}
