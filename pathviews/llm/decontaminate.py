@@ -8,8 +8,9 @@ of the whole item where it is shorter, agrees in at least ``SHARE`` of its place
 beyond the document's ends; the places there do not agree. So the shortest verbatim run that is surely found
 is 16 words of an item of 20 or more, in mid-document, at an end or as the whole document, and
 ceil(0.8 n) words of an item of n words; shorter runs of an item are no leak by this rule. The masks together
-hit every full window that agrees so far, wherever its differing words are; for items shorter than a
-window a few placings of the differing words can escape them, so there a hit is part of the rule.
+hit every window of 20 that agrees so far, wherever its differing words are, and items of 17 to 19 words;
+shorter items have a further mask of three words in a row: the words that agree lie in so few runs
+between the allowed differing words that one run has three words or more.
 
 Hits are found by streaming documents past the hashed benchmark, which is broadcast only below a
 checked size; beyond it the join is shuffled. Only hits, never texts, are exchanged.
@@ -30,6 +31,8 @@ from .common import table
 WINDOW, SHARE, LEAST_WORDS = 20, 0.8, 8
 #: Fixed masks: which places of a window a hash reads. Any 20 places with 4 wrong hold one of them.
 MASKS = ((0, 1, 2, 3, 5, 6), (0, 1, 2, 4, 8, 9), (0, 1, 2, 4, 5, 6))
+#: A further mask, for items of fewer words than ``SHORT``; left out where there is no such item.
+SHORT, SHORT_MASK = 17, (0, 1, 2)
 #: Hashes of the benchmark that are broadcast, at most; some 40 bytes each.
 MOST_BROADCAST = 1_000_000
 
@@ -44,15 +47,15 @@ def _row_key() -> list[Column]:
     return [F.xxhash64("doc_id", text).alias("__r1"), F.xxhash64(F.lit(1), "doc_id", text).alias("__r2")]
 
 
-def _seeds(frame: DataFrame, words: str) -> DataFrame:
-    """Add __at and __seed: a row per place and mask."""
+def _seeds(frame: DataFrame, words: str, masks: tuple[tuple[int, ...], ...]) -> DataFrame:
+    """Add __at, __mask and __seed: a row per place and mask."""
     # The shortest mask decides how near the end a place may be; longer ones read nulls there.
-    last = F.size(words) - 1 - min(m[-1] for m in MASKS)
+    last = F.size(words) - 1 - min(m[-1] for m in masks)
     places = F.when(last >= 0, F.sequence(F.lit(0), last)).otherwise(F.array().cast("array<int>"))
     placed = frame.withColumn("__at", F.explode(places))
     word = lambda k: F.get(F.col(words), F.col("__at") + k)
-    made = [F.xxhash64(F.lit(i), *[word(k) for k in mask]) for i, mask in enumerate(MASKS)]
-    return placed.withColumn("__seed", F.explode(F.array(*made)))
+    made = [F.xxhash64(F.lit(i), *[word(k) for k in mask]) for i, mask in enumerate(masks)]
+    return placed.select("*", F.posexplode(F.array(*made)).alias("__mask", "__seed"))
 
 
 def benchmark_words(benchmark: DataFrame) -> DataFrame:
@@ -63,12 +66,14 @@ def benchmark_words(benchmark: DataFrame) -> DataFrame:
 def leaks(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     """Contaminated rows: their 128-bit key, the ids of leaked items and the number of places found."""
     items = benchmark_words(benchmark)
-    seeds = _seeds(items, "__item").select("__seed", "__key", F.col("__at").alias("__p"), F.size("__item").alias("__n")).distinct()
-    small = items.select(F.sum(F.size("__item"))).first()[0] or 0
-    fits = small * len(MASKS) <= MOST_BROADCAST
+    total, least = items.select(F.coalesce(F.sum(F.size("__item")), F.lit(0)), F.min(F.size("__item"))).first()
+    masks = MASKS if least is None or least >= SHORT else (*MASKS, SHORT_MASK)
+    sown = _seeds(items, "__item", masks).where((F.col("__mask") < len(MASKS)) | (F.size("__item") < SHORT))
+    seeds = sown.select("__seed", "__key", F.col("__at").alias("__p"), F.size("__item").alias("__n")).distinct()
+    fits = total * len(masks) <= MOST_BROADCAST
     side = (lambda x: F.broadcast(x)) if fits else (lambda x: x)
     words = docs.select(*_row_key(), tokens(F.col("text")).alias("__words"))
-    hits = _seeds(words, "__words").join(side(seeds), "__seed")
+    hits = _seeds(words, "__words", masks).join(side(seeds), "__seed")
     shift = F.col("__at") - F.col("__p")
     found = hits.select(
         "__r1", "__r2", "__key", shift.alias("__shift"),

@@ -407,3 +407,16 @@ def test_leaks_at_the_ends_of_documents(spark):
     docs = spark.createDataFrame([(i, " ".join(t)) for i, t in enumerate(texts)], "doc_id long, text string")
     bench = spark.createDataFrame([(1, " ".join(item))], "item_id long, text string")
     assert {r.doc_id for r in docs.select("doc_id").subtract(decontaminate.clean(docs, bench).select("doc_id")).collect()} == {0, 1, 2, 3, 4}
+
+
+def test_short_items_are_found_with_any_wrong_words(spark):
+    from itertools import combinations
+
+    rows, items = [], []
+    for n in range(decontaminate.LEAST_WORDS, 20):
+        item = [f"n{n}x{k}" for k in range(n)]
+        items.append((n, " ".join(item)))
+        for wrong in combinations(range(n), n - -(-4 * n // 5)):
+            rows.append((len(rows), " ".join("zz" if k in wrong else w for k, w in enumerate(item))))
+    docs, bench = spark.createDataFrame(rows, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string")
+    assert decontaminate.clean(docs, bench).count() == 0
