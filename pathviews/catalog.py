@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import time
 from collections import Counter
 from collections.abc import Callable
 
@@ -367,8 +368,18 @@ def accuracy_report(spark, sf_dir):
 def speedup_report(spark, sf_dir):
     """The workload by minimal automaton, by plan, and by plan with views: time, work and memory."""
     work = {t: f for t, f in zip(sorted(workloads.fixed_workload("C")), (6, 4, 3, 2, 1, 1), strict=True)}
-    g, dag, est, picked = _selected(spark, sf_dir, "C", work)
+    took = {}
+
+    def timed_selection(dag, est, budget):
+        began = time.perf_counter()
+        picked = selection.select_views(dag, est, budget)
+        took["select"] = time.perf_counter() - began
+        return picked
+
+    g, dag, est, picked = _selected(spark, sf_dir, "C", work, pick=timed_selection)
+    began = time.perf_counter()
     catalog, stored = views.materialize(dag, g, picked)
+    took["materialize"] = time.perf_counter() - began
     plain, _ = measures.planned(g, work, est.stats)
 
     def by(make):
@@ -390,7 +401,7 @@ def speedup_report(spark, sf_dir):
     runs = runs.unionByName(measures.time_workload(spark, "planned", work, by(by_plan(plain, {}))))
     runs = runs.unionByName(measures.time_workload(spark, "views", work, by(by_plan(dag, stored))))
     stored_bytes = catalog.agg(F.coalesce(F.sum("bytes"), F.lit(0))).first()[0]
-    return measures.report(runs, "planned", {"views": (float(stored_bytes), len(stored), 0.0, 0.0)}, graph_bytes=16.0 * g.edges.count())
+    return measures.report(runs, "planned", {"views": (float(stored_bytes), len(stored), took["select"], took["materialize"])}, graph_bytes=16.0 * g.edges.count())
 
 
 # Streams.

@@ -188,3 +188,16 @@ def test_flagship(spark):
 @pytest.mark.parametrize("name", ["concat4_commerce", "plus_cyclic", "optional_then_loop", "cross_graph", "label_pair_synopsis", "est_pair_uniform", "workload_freq", "streaming_edges_batch_equiv", "restricted_targets"])
 def test_registered_queries(same, name):
     same(CORE_QUERIES[name], CORE_ORACLES[name])
+
+
+def test_speedup_report_counts_the_cost_of_views(spark, monkeypatch):
+    """Selection and materialization are timed; the queries themselves are not run here."""
+    from pathviews import catalog
+
+    made = lambda spark, method, work, run: spark.createDataFrame([(method, "click+", 1, 1, 0.5 if method == "views" else 1.0, 1)], measures.RUNS)
+    monkeypatch.setattr(catalog.measures, "time_workload", made)
+    out = {r.method: r for r in catalog.speedup_report(spark, DATA).collect()}
+    views = out["views"]
+    assert views.select_s > 0 and views.materialize_s > 0 and views.speedup == 2.0
+    assert views.speedup_with_materialization == pytest.approx(1.0 / (0.5 + views.materialize_s))
+    assert out["planned"].select_s == out["planned"].materialize_s == 0
