@@ -4,14 +4,15 @@ from __future__ import annotations
 
 import functools
 import os
-from itertools import chain
+import re
 
 import numpy as np
 
 from . import pretokens
+from .slices import SliceCoder
 
-#: Pre-tokens that a worker remembers; beyond it the memory starts anew.
-MOST_REMEMBERED = 600_000
+#: Pre-tokens that a worker remembers in each of two generations.
+MOST_REMEMBERED = 400_000
 VOCABULARY = "byte_bpe_50k.json"
 
 
@@ -23,22 +24,12 @@ def byte_letters() -> dict[int, str]:
     return {b: chr(b) for b in shown} | {b: chr(256 + i) for i, b in enumerate(others)}
 
 
-def with_room(array: np.ndarray, size: int) -> np.ndarray:
-    """The array, doubled as often as ``size`` needs."""
-    while size > len(array):
-        array = np.concatenate([array, np.zeros_like(array)])
-    return array
-
-
-class Known(dict):
-    """Codes of pieces, -1 for those that are not known."""
-
-    def __missing__(self, key):
-        return -1
-
-
 class BatchEncoder:
-    """Encodes texts as the library does, with ids of equal pre-tokens looked up."""
+    """Encodes texts as the library does, with ids of equal pre-tokens looked up.
+
+    Special strings are pre-tokens of their own. With a tokenizer that is not plain byte-level BPE a text
+    is one pre-token, which the library encodes whole.
+    """
 
     def __init__(self, path: str):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
@@ -46,73 +37,50 @@ class BatchEncoder:
         from tokenizers.pre_tokenizers import ByteLevel
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.marks = tuple(t.content for t in self.tokenizer.get_added_tokens_decoder().values())
-        # Pieces of a plain byte-level tokenizer can go to its merge model without its splitting.
-        plain = self.tokenizer.normalizer is None and isinstance(self.tokenizer.pre_tokenizer, ByteLevel)
-        self.model = self.tokenizer.model if plain and not self.tokenizer.pre_tokenizer.add_prefix_space else None
-        self._forget()
-
-    def _ids(self, pieces: list[str]):
-        """Ids of each piece from the library."""
-        if self.model is None or any(m in p for m in self.marks for p in pieces):
-            return [e.ids for e in self.tokenizer.encode_batch(pieces, add_special_tokens=False)]
-        tokenize, letters, blank = self.model.tokenize, byte_letters(), byte_letters()[32]
-        plain = [p[0] == " " and p.isascii() and p[1:].isalnum() for p in pieces]
-        shown = [blank + p[1:] if easy else p.encode().decode("latin-1").translate(letters) for p, easy in zip(pieces, plain, strict=True)]
-        return [[t.id for t in tokenize(p)] for p in shown]
-
-    def _forget(self) -> None:
-        self.known = Known()
-        self.flat, self.used = np.zeros(1 << 16, dtype=np.int32), 0
-        self.first, self.size = np.zeros(1 << 14, dtype=np.int64), np.zeros(1 << 14, dtype=np.int64)
-
-    def _add(self, pieces: list[str]) -> None:
-        found, at = self._ids(pieces), len(self.known)
-        sizes = np.fromiter(map(len, found), dtype=np.int64, count=len(found))
-        flat = np.fromiter(chain.from_iterable(found), dtype=np.int32, count=int(sizes.sum()))
-        self.flat = with_room(self.flat, self.used + len(flat))
-        self.first, self.size = with_room(self.first, at + len(found)), with_room(self.size, at + len(found))
-        self.flat[self.used : self.used + len(flat)] = flat
-        self.size[at : at + len(found)] = sizes
-        self.first[at : at + len(found)] = self.used + np.cumsum(sizes) - sizes
-        self.used += len(flat)
-        self.known.update(zip(pieces, range(at, at + len(found)), strict=True))
+        added = self.tokenizer.get_added_tokens_decoder().values()
+        before = self.tokenizer.pre_tokenizer
+        self.plain = self.tokenizer.normalizer is None and isinstance(before, ByteLevel) and before.use_regex and not before.add_prefix_space
+        self.plain = self.plain and not any(t.lstrip or t.rstrip or t.single_word for t in added)
+        names = sorted((t.content for t in added), key=len, reverse=True)
+        self.marks = re.compile("|".join(map(re.escape, names))) if names else None
+        self.longest_mark = max(map(len, names), default=0)
+        self.coder = SliceCoder(self._ids, MOST_REMEMBERED)
+
+    def _ids(self, pieces: list[bytes]) -> list[list[int]]:
+        """Ids of each piece from the library: plain pieces by its merge model, others by all of it."""
+        if not self.plain:
+            return [e.ids for e in self.tokenizer.encode_batch([p.decode() for p in pieces], add_special_tokens=False)]
+        special, tokenize, letters = self.tokenizer.token_to_id, self.tokenizer.model.tokenize, byte_letters()
+        marked, out = self.marks, []
+        for piece in pieces:
+            if marked is not None and marked.fullmatch(text := piece.decode()):
+                out.append([special(text)])
+            else:
+                out.append([t.id for t in tokenize(piece.decode("latin-1").translate(letters))])
+        return out
 
     def slow_split(self, text: str) -> list[str]:
-        """Pieces by the library's own splitting; a text with special strings is one piece."""
-        if any(m in text for m in self.marks):
-            return [text]
+        """Pieces of a text without special strings, by the library's own splitting."""
         return [text[a:b] for _, (a, b) in self.tokenizer.pre_tokenizer.pre_tokenize_str(text)]
 
-    def codes(self, pieces: list[str]) -> np.ndarray:
-        if len(self.known) > MOST_REMEMBERED:
-            self._forget()
-        found = np.fromiter(map(self.known.__getitem__, pieces), dtype=np.int64, count=len(pieces))
-        missing = np.flatnonzero(found < 0).tolist()
-        if missing:
-            lost = [pieces[i] for i in missing]
-            self._add(list(dict.fromkeys(lost)))
-            found[missing] = list(map(self.known.__getitem__, lost))
-        return found
-
-    def sizes(self, pieces: list[str]) -> np.ndarray:
-        """Number of ids of each piece."""
-        codes = self.codes(pieces)  # may grow the arrays
-        return self.size[codes]
-
-    def split(self, texts: list[str]):
-        return pretokens.split_batch(texts, self.slow_split, marks=self.marks)
+    def cut(self, texts: list[str]):
+        """Yields the texts, in order, cut into pre-tokens."""
+        if self.plain:
+            return pretokens.cut_batch(texts, self.slow_split, marks=self.marks)
+        return (pretokens.of_pieces([text] if text else []) for text in texts)
+
+    def codes(self, cut: pretokens.Cut) -> np.ndarray:
+        """Codes of the pre-tokens of a cut; they hold until the next call."""
+        codes = self.coder.codes(cut.data, cut.bounds)
+        return codes if cut.kept is None else codes[cut.kept]
 
     def encode(self, texts: list[str]):
         """Yields (number of texts, their ids end to end, ids per text), in order."""
-        for _, pieces, counts in self.split(texts):
-            codes = self.codes(pieces)
-            sizes = self.size[codes]
-            ends = np.cumsum(sizes)
-            total = int(ends[-1]) if len(ends) else 0
-            places = np.repeat(self.first[codes] - (ends - sizes), sizes) + np.arange(total)
-            bounds = np.concatenate([[0], ends])[np.cumsum([0, *counts])]
-            yield len(counts), self.flat[places], np.diff(bounds)
+        for cut in self.cut(texts):
+            codes = self.codes(cut)
+            ends = np.concatenate([[0], np.cumsum(self.coder.sizes(codes))])
+            bounds = ends[np.concatenate([[0], np.cumsum(cut.counts)])]
+            yield cut.n_texts, self.coder.ids(codes), np.diff(bounds)
 
 
 @functools.cache

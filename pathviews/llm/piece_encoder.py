@@ -20,22 +20,24 @@ from __future__ import annotations
 
 import functools
 import math
-import re
-from itertools import chain
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from .common import ship_package, table
-from .encoder import with_room
+from .slices import SliceCoder, ranges
 
 MARK = "▁"
 MODEL = "piece_bpe_32k.model"
-#: Distinct words that a worker remembers; beyond it the memory starts anew.
+_MARK = MARK.encode()
+#: Distinct words that a worker remembers in each of two generations.
 MOST_REMEMBERED = 400_000
+#: Transitions and pairs of pieces that a walk remembers, at most.
+MOST_STEPS = 600_000
 #: What an unknown character costs below the lowest score of any piece.
 UNKNOWN_PENALTY = 10.0
 
@@ -90,65 +92,118 @@ class PieceTable:
         self.ids = {model.id_to_piece(i): i for i in usable}
         self.scores = {model.id_to_piece(i): model.get_score(i) for i in usable}
         self.merges = model_kind(model.serialized_model_proto()) == MERGING
-        # Ends of pieces: beyond a string that ends none, no longer one is a piece.
-        self.suffixes = {p[n:] for p in self.ids for n in range(1, len(p))}
+        self.beginnings = {p[:n] for p in self.ids for n in range(1, len(p) + 1)} | {""}
         self.worst = min(self.scores.values(), default=0.0) - UNKNOWN_PENALTY
-        self.bytes_of = {i: bytes([b]) for b, i in self.byte_ids.items()} | {i: p.encode() for p, i in self.ids.items()}
+        self.vocabulary = model.get_piece_size()
         if any(MARK in p.lstrip(MARK) for p in self.ids):
             raise ValueError("a piece holds a word mark behind another character")
         #: Characters that lie only in pieces of their own, so that words can be cut around them.
         self.lone = "\n" if not any("\n" in p and len(p) > 1 for p in self.ids) else ""
 
-    def pieces_before(self, word: str, end: int) -> list[str]:
-        """Pieces that end at a place of a word, the shortest first."""
-        found, ids, suffixes = [], self.ids, self.suffixes
-        for start in range(end - 1, -1, -1):
-            piece = word[start:end]
-            if piece in ids:
-                found.append(piece)
-            elif piece not in suffixes:
-                break
-        return found
-
     def unknown_ids(self, char: str) -> list[int]:
         data = char.encode()
         return [self.byte_ids[b] for b in data] if self.byte_ids else [self.unknown]
 
 
-class ScoredSteps:
-    """Forward states of a unigram model: the best score, and the length of its last piece."""
+class Steps:
+    """Forward states along a word, of which the next word keeps those of the prefix that both share.
 
-    def __init__(self, table: PieceTable):
-        self.table, self.best = table, [0.0]
+    ``at`` has, per character, the longest ending of the prefix that begins a piece, which tells all pieces
+    that end there; ``last`` has the piece that the best segmentation ends with, None for an unknown
+    character. ``following`` maps such an ending and a character to the next one, and the pieces that end there.
+    """
 
-    def back_to(self, depth: int) -> None:
-        del self.best[depth + 1 :]
-
-    def step(self, word: str, end: int) -> int:
-        """Length of the last piece of the first ``end`` characters, -1 for an unknown character."""
-        best, scores = self.best, self.table.scores
-        top, size = best[end - 1] + self.table.worst, -1
-        for piece in reversed(self.table.pieces_before(word, end)):
-            score = best[end - len(piece)] + scores[piece]
-            if score > top:
-                top, size = score, len(piece)
-        best.append(top)
-        return size
+    def __init__(self, table: PieceTable):
+        self.table, self.at, self.last = table, [""], [None]
+        self.following: dict[str, tuple[str, tuple]] = {}
+        self.ending: dict[str, tuple] = {"": ()}
+
+    def room(self, size: int) -> None:
+        """Room for the states of a word of this length."""
+        more = [None] * max(0, size + 1 - len(self.at))
+        self.at += more
+        self.last += more
+
+    def advance(self, text: str) -> tuple[str, tuple]:
+        if len(self.following) > MOST_STEPS:
+            self.following.clear()
+        state, ids = text, self.table.ids
+        while state not in self.table.beginnings:
+            state = state[1:]
+        if state not in self.ending:
+            self.ending[state] = tuple(self.candidate(state[n:]) for n in range(len(state)) if state[n:] in ids)
+        found = self.following[text] = (state, self.ending[state])
+        return found
 
 
-class MergedSteps:
-    """Forward states of a merging model: the last piece, None for an unknown character."""
+class ScoredSteps(Steps):
+    """Forward states of a unigram model: the best score, too."""
 
-    #: Pairs of pieces that are remembered, at most.
-    MOST_PAIRS = 400_000
+    def __init__(self, table: PieceTable):
+        super().__init__(table)
+        self.best = [0.0]
+
+    def room(self, size: int) -> None:
+        super().room(size)
+        self.best += [0.0] * max(0, size + 1 - len(self.best))
+
+    def candidate(self, piece: str) -> tuple[str, int, float]:
+        return piece, len(piece), self.table.scores[piece]
+
+    def walk(self, word: str, depth: int) -> None:
+        """Go on from the states of the first ``depth`` characters to the end of the word."""
+        at, last, best, following, worst = self.at, self.last, self.best, self.following, self.table.worst
+        state = at[depth]
+        for end, char in enumerate(word[depth:], depth + 1):
+            text = state + char
+            state, pieces = following.get(text) or self.advance(text)
+            top, found = best[end - 1] + worst, None
+            for piece, size, score in pieces:
+                score += best[end - size]
+                if score > top:
+                    top, found = score, piece
+            at[end], last[end], best[end] = state, found, top
+
+
+class MergedSteps(Steps):
+    """Forward states of a merging model: a prefix's segmentation is that of a shorter one and one piece."""
 
     def __init__(self, table: PieceTable):
-        self.table, self.last = table, [None]
+        super().__init__(table)
         self.made: dict[str, tuple[bool, float, str, str, bool]] = {}
-        self.apart: dict[tuple, bool] = {}
-
-    def back_to(self, depth: int) -> None:
-        del self.last[depth + 1 :]
+        self.pairs = 0
+
+    def candidate(self, piece: str) -> tuple[str, int, dict]:
+        """A piece, its length, and for each piece before it whether the two stay apart."""
+        return piece, len(piece), {}
+
+    def walk(self, word: str, depth: int) -> None:
+        """Go on from the states of the first ``depth`` characters to the end of the word."""
+        at, last, following = self.at, self.last, self.following
+        state = at[depth]
+        for end, char in enumerate(word[depth:], depth + 1):
+            text = state + char
+            state, pieces = following.get(text) or self.advance(text)
+            at[end], found = state, None
+            for piece, size, apart in pieces:
+                before = last[end - size]
+                fits = apart.get(before)
+                if fits is None:
+                    fits = self.decide(before, piece, apart)
+                if fits:
+                    found = piece
+                    break
+            last[end] = found
+
+    def decide(self, before: str | None, piece: str, apart: dict) -> bool:
+        if self.pairs > MOST_STEPS:
+            self.pairs = 0
+            for pieces in self.ending.values():
+                for _, _, known in pieces:
+                    known.clear()
+        self.pairs += 1
+        apart[before] = fits = self.stay_apart(before, piece)
+        return fits
 
     def history(self, text: str) -> tuple[list[str], list[tuple[float, str, str]]]:
         """Pieces after merging neighbours, best score first and leftmost among equals, and the merges."""
@@ -202,45 +257,43 @@ class MergedSteps:
             else:
                 return True
 
-    def step(self, word: str, end: int) -> int:
-        last, apart = self.last, self.apart
-        for piece in reversed(self.table.pieces_before(word, end)):
-            size = len(piece)
-            pair = (last[end - size], piece)
-            fits = apart.get(pair)
-            if fits is None:
-                if len(apart) > self.MOST_PAIRS:
-                    apart.clear()
-                fits = apart[pair] = self.stay_apart(*pair)
-            if fits:
-                last.append(piece)
-                return size
-        last.append(None)
-        return -1
-
-
-def encode_sorted(words: list[str], table: PieceTable, steps):
+
+def shared_prefixes(words: list[str], longest: int = 32) -> list[int]:
+    """Characters that each word shares with the one before it."""
+    found = []
+    for low in range(0, len(words), 20_000):
+        some = words[max(0, low - 1) : low + 20_000]
+        grid = np.array([w[:longest] for w in some]).view(np.uint32).reshape(len(some), -1)
+        differ = (grid[1:] != grid[:-1]) | (grid[1:] == 0)
+        found += np.where(differ.any(axis=1), differ.argmax(axis=1), grid.shape[1]).tolist()
+    found = [0, *found]
+    for i, size in enumerate(found):
+        if size == longest:  # long words are compared to their ends
+            a, b = words[i - 1], words[i]
+            most = min(len(a), len(b))
+            while size < most and a[size] == b[size]:
+                size += 1
+            found[i] = size
+    return found
+
+
+def encode_sorted(words: list[str], table: PieceTable, steps: Steps):
     """Ids of each of the sorted, distinct, non-empty words, in one walk through their trie."""
-    back, before = [0], ""
-    steps.back_to(0)
-    for word in words:
-        depth, most = 0, min(len(word), len(before))
-        while depth < most and word[depth] == before[depth]:
-            depth += 1
-        steps.back_to(depth)
-        del back[depth + 1 :]
-        for end in range(depth + 1, len(word) + 1):
-            back.append(steps.step(word, end))
-        before, ids, at = word, [], len(word)
+    steps.room(max(map(len, words), default=0))
+    last, walk, ids_of = steps.last, steps.walk, table.ids
+    for word, depth in zip(words, shared_prefixes(words), strict=True):
+        walk(word, depth)
+        ids, at = [], len(word)
         while at:
-            size = back[at]
-            if size < 0:
+            piece = last[at]
+            if piece is None:
                 ids += reversed(table.unknown_ids(word[at - 1]))
                 at -= 1
             else:
-                ids.append(table.ids[word[at - size : at]])
-                at -= size
-        yield ids[::-1]
+                ids.append(ids_of[piece])
+                at -= len(piece)
+        ids.reverse()
+        yield ids
 
 
 class PieceEncoder:
@@ -248,65 +301,75 @@ class PieceEncoder:
         self.table, self.add_prefix = PieceTable(path), add_prefix
         self.steps = MergedSteps if self.table.merges else ScoredSteps
         self.walk = self.steps(self.table)
-        lone = re.escape(self.table.lone)
-        self.cut = re.compile(f"{MARK}+[^{MARK}{lone}]*|[^{MARK}{lone}]+" + (f"|[{lone}]" if lone else ""))
-        self._forget()
-
-    def _forget(self) -> None:
-        self.known: dict[str, int] = {}
-        self.flat, self.used = np.zeros(1 << 16, dtype=np.int32), 0
-        self.first, self.size = np.zeros(1 << 14, dtype=np.int64), np.zeros(1 << 14, dtype=np.int64)
-
-    def marked_words(self, text: str) -> list[str]:
-        if not text:
-            return []
-        if "  " in text or "\0" in text or MARK in text or text[0] == " ":
-            text = text.replace(" ", MARK)
-            return self.cut.findall(MARK + text if self.add_prefix else text)
-        # Single blanks only: the same cuts, by plain replacements.
-        text = text.replace(" ", "\0" + MARK)
+        self.coder = SliceCoder(self._search, MOST_REMEMBERED)
+        # What each id reads as, end to end; an id beyond the vocabulary reads as the unknown one.
+        read = [b" \xe2\x81\x87 "] * (self.table.vocabulary + 1)
+        for byte, i in self.table.byte_ids.items():
+            read[i] = bytes([byte])
+        for piece, i in self.table.ids.items():
+            read[i] = piece.replace(MARK, " ").encode()
+        self.read = np.frombuffer(b"".join(read), dtype=np.uint8)
+        self.read_size = np.array(list(map(len, read)), dtype=np.int64)
+        self.read_first = np.cumsum(self.read_size) - self.read_size
+
+    def _search(self, words: list[bytes]) -> list[list[int]]:
+        """Ids of new, distinct words, whose marks are blanks."""
+        marked = [w.decode().replace(" ", MARK) for w in words]
+        order = sorted(range(len(words)), key=marked.__getitem__)
+        found: list = [None] * len(words)
+        for i, ids in zip(order, encode_sorted([marked[i] for i in order], self.table, self.walk), strict=True):
+            found[i] = ids
+        return found
+
+    def marked_words(self, texts: list[bytes]) -> tuple[bytes, np.ndarray, np.ndarray]:
+        """Texts end to end, marks as blanks; the bounds of their words; and the words of each text."""
+        if self.add_prefix:
+            texts = [b" " + t if t else t for t in texts]
+        data = b"".join(texts)
+        if _MARK in data:
+            texts = [t.replace(_MARK, b" ") for t in texts]
+            data = b"".join(texts)
+        starts = np.cumsum(np.fromiter(map(len, texts), dtype=np.int64, count=len(texts)))
+        buffer = np.frombuffer(data, dtype=np.uint8)
+        blank = buffer == 32
+        begins = np.zeros(len(buffer) + 1, dtype=bool)
+        begins[:-1] = blank
+        begins[1:-1] &= ~blank[:-1]
         if self.table.lone:
-            text = text.replace(self.table.lone, f"\0{self.table.lone}\0")
-        words = (MARK + text if self.add_prefix else text).split("\0")
-        return [w for w in words if w] if "" in words else words
-
-    def _add(self, words: list[str]) -> None:
-        found, at = list(encode_sorted(words, self.table, self.walk)), len(self.known)
-        sizes = np.fromiter(map(len, found), dtype=np.int64, count=len(found))
-        flat = np.fromiter(chain.from_iterable(found), dtype=np.int32, count=int(sizes.sum()))
-        self.flat = with_room(self.flat, self.used + len(flat))
-        self.first, self.size = with_room(self.first, at + len(found)), with_room(self.size, at + len(found))
-        self.flat[self.used : self.used + len(flat)] = flat
-        self.size[at : at + len(found)] = sizes
-        self.first[at : at + len(found)] = self.used + np.cumsum(sizes) - sizes
-        self.used += len(flat)
-        self.known.update(zip(words, range(at, at + len(found)), strict=True))
-
-    def encode(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
-        """Ids of all texts end to end, and ids per text."""
-        if len(self.known) > MOST_REMEMBERED:
-            self._forget()
-        counts, words = [], []
-        for text in texts:
-            cut = self.marked_words(text)
-            counts.append(len(cut))
-            words += cut
-        found = list(map(self.known.get, words))
-        if None in found:
-            self._add(sorted({w for w, f in zip(words, found, strict=True) if f is None}))
-            found = list(map(self.known.__getitem__, words))
-        codes = np.array(found, dtype=np.int64)
-        sizes = self.size[codes]
+            lone = buffer == ord(self.table.lone)
+            begins[:-1] |= lone
+            begins[1:] |= lone
+        begins[starts] = True
+        begins[:1] = True
+        bounds = np.flatnonzero(begins)
+        counts = np.diff(np.searchsorted(bounds, np.concatenate([[0], starts])))
+        return data, bounds.astype(np.int32), counts
+
+    def encode(self, texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all texts (UTF-8) end to end, and ids per text."""
+        data, bounds, counts = self.marked_words(texts)
+        codes = self.coder.codes(data, bounds)
+        ends = np.concatenate([[0], np.cumsum(self.coder.sizes(codes))])
+        return self.coder.ids(codes), np.diff(ends[np.concatenate([[0], np.cumsum(counts)])])
+
+    def decode(self, ids: np.ndarray, sizes: np.ndarray) -> pa.Array:
+        """Texts of ids that lie end to end; an unknown id reads as U+2047, broken bytes as U+FFFD."""
+        ids = np.where((ids < 0) | (ids > self.table.vocabulary), self.table.vocabulary, ids)
+        first, size = self.read_first[ids], self.read_size[ids]
         ends = np.cumsum(sizes)
-        places = np.repeat(self.first[codes] - (ends - sizes), sizes) + np.arange(int(ends[-1]) if len(ends) else 0)
-        bounds = np.concatenate([[0], ends])[np.cumsum([0, *counts])]
-        return self.flat[places], np.diff(bounds)
-
-    def decode(self, ids: np.ndarray) -> str:
-        """The text of ids; an unknown id reads as U+2047, broken bytes as U+FFFD."""
-        of = self.table.bytes_of
-        text = b"".join([of.get(i, b" \xe2\x81\x87 ") for i in ids.tolist()]).decode("utf-8", "replace").replace(MARK, " ")
-        return text[1:] if self.add_prefix and text[:1] == " " else text
+        if self.add_prefix:  # the blank that a text begins with
+            heads = (ends - sizes)[sizes > 0]
+            heads = heads[(size[heads] > 0) & (self.read[first[heads]] == 32)]
+            first[heads] += 1
+            size[heads] -= 1
+        data = self.read[ranges(first, size)]
+        bounds = np.concatenate([[0], np.cumsum(size)])[np.concatenate([[0], ends])].astype(np.int32)
+        texts = pa.Array.from_buffers(pa.string(), len(sizes), [None, pa.py_buffer(bounds), pa.py_buffer(data)])
+        try:
+            texts.validate(full=True)
+        except pa.ArrowInvalid:
+            texts = pa.array([t.decode("utf-8", "replace") for t in texts.cast(pa.binary()).to_pylist()], pa.string())
+        return texts
 
 
 @functools.cache
@@ -319,17 +382,16 @@ def piece_encoder(path: str | None = None) -> PieceEncoder:
     return PieceEncoder(path)
 
 
-def batches_of(texts: list[str], most: int = 2_000_000):
-    """Texts in runs of bounded length, one at least."""
-    run, size = [], 0
-    for text in texts:
-        if run and size + len(text) > most:
-            yield run
-            run, size = [], 0
-        run.append(text)
-        size += len(text)
-    if run:
-        yield run
+def runs(sizes: np.ndarray, most: int = 4_000_000):
+    """Bounds of runs of neighbours whose sizes come to a bounded sum, one member at least."""
+    low = total = 0
+    for at, size in enumerate(sizes.tolist()):
+        if at > low and total + size > most:
+            yield low, at
+            low, total = at, 0
+        total += size
+    if low < len(sizes):
+        yield low, len(sizes)
 
 
 def _with_ids(docs: DataFrame, text: str, model_path: str | None, decoded: bool) -> DataFrame:
@@ -341,15 +403,14 @@ def _with_ids(docs: DataFrame, text: str, model_path: str | None, decoded: bool)
     def made(batches):
         encoder = piece_encoder(model_path)
         for batch in batches:
-            at = 0
-            for run in batches_of([t or "" for t in batch.column(place).to_pylist()]):
-                ids, sizes = encoder.encode(run)
+            texts = batch.column(place).cast(pa.binary())
+            for low, high in runs(pc.binary_length(texts).fill_null(0).to_numpy()):
+                ids, sizes = encoder.encode([t or b"" for t in texts.slice(low, high - low).to_pylist()])
                 offsets = np.concatenate([[0], np.cumsum(sizes)]).astype(np.int32)
                 found = [pa.ListArray.from_arrays(pa.array(offsets), pa.array(ids))]
                 if decoded:
-                    found.append(pa.array([encoder.decode(ids[a:b]) for a, b in zip(offsets, offsets[1:], strict=False)], pa.string()))
-                yield pa.RecordBatch.from_arrays([*batch.slice(at, len(run)).columns, *found], [*rest, *more])
-                at += len(run)
+                    found.append(encoder.decode(ids, sizes))
+                yield pa.RecordBatch.from_arrays([*batch.slice(low, high - low).columns, *found], [*rest, *more])
 
     schema = docs.select(rest).schema.add("piece_ids", T.ArrayType(T.IntegerType()))
     return docs.select(rest).mapInArrow(made, schema.add("decoded", "string") if decoded else schema)
@@ -374,8 +435,13 @@ def decode_ids(rows: DataFrame, ids: str = "piece_ids", name: str = "decoded", m
     def made(batches):
         encoder = piece_encoder(model_path)
         for batch in batches:
-            texts = [encoder.decode(x.values.to_numpy(zero_copy_only=False)) if x.is_valid else None for x in batch.column(place)]
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(texts, pa.string())], [*rest, name])
+            lists = batch.column(place)
+            sizes = pc.list_value_length(lists).fill_null(0).to_numpy()
+            for low, high in runs(sizes, 1_000_000):
+                part = lists.slice(low, high - low)
+                texts = encoder.decode(part.flatten().fill_null(-1).to_numpy(zero_copy_only=False).astype(np.int64), sizes[low:high])
+                texts = pc.if_else(part.is_valid(), texts, pa.scalar(None, pa.string()))
+                yield pa.RecordBatch.from_arrays([*batch.slice(low, high - low).columns, texts], [*rest, name])
 
     return rows.select(rest).mapInArrow(made, rows.select(rest).schema.add(name, "string"))
 

@@ -9,7 +9,9 @@ character is left to the caller's slow path.
 from __future__ import annotations
 
 import functools
+import re
 import unicodedata
+from dataclasses import dataclass
 
 import numpy as np
 
@@ -36,18 +38,43 @@ def char_classes() -> np.ndarray:
     return table
 
 
-def joined_starts(texts: list[str]) -> tuple[str, np.ndarray, np.ndarray] | None:
-    """Texts joined by NUL, the places of all pre-token starts, and the places of the NULs.
+@dataclass
+class Cut:
+    """Texts as one run of bytes and the bounds of their pre-tokens in it."""
 
-    None if a text has a character whose class is not certain.
-    """
+    n_texts: int
+    data: bytes
+    bounds: np.ndarray  # where slices begin in the bytes, and the end of the last one
+    lengths: np.ndarray  # characters of each slice
+    kept: np.ndarray | None  # slices that are pre-tokens, None if all are
+    counts: np.ndarray  # pre-tokens of each text
+
+    def pieces(self) -> list[str]:
+        bounds = self.bounds.tolist()
+        found = [self.data[a:b].decode() for a, b in zip(bounds, bounds[1:], strict=False)]
+        return found if self.kept is None else [p for p, k in zip(found, self.kept.tolist(), strict=True) if k]
+
+
+def of_pieces(pieces: list[str]) -> Cut:
+    """One text whose pre-tokens are known."""
+    coded = [p.encode("utf-8", "replace") for p in pieces]
+    bounds = np.cumsum([0, *map(len, coded)]).astype(np.int32)
+    return Cut(1, b"".join(coded), bounds, np.array([len(p) for p in pieces], dtype=np.int64), None, np.array([len(pieces)]))
+
+
+def _certain(texts: list[str], marks: re.Pattern | None) -> Cut | list[int]:
+    """The texts cut in whole arrays, or else the places of those with characters of uncertain class."""
     joined = "\0".join(texts) + "\0"
     code = np.frombuffer(joined.encode("utf-32-le", "surrogatepass"), dtype=np.uint32)
     kind = char_classes()[code]
-    stops = np.flatnonzero(code == 0)
-    if len(stops) != len(texts) or np.count_nonzero(kind == UNKNOWN) != len(texts):
-        return None
+    stops = np.cumsum(np.fromiter(map(len, texts), dtype=np.int64, count=len(texts)) + 1) - 1
     kind[stops] = STOP
+    unsure = np.flatnonzero(kind == UNKNOWN)
+    if len(unsure):
+        return np.unique(np.searchsorted(stops, unsure)).tolist()
+    special = [m.span() for m in marks.finditer(joined)] if marks else []
+    for a, b in special:
+        kind[a:b] = STOP
     change = np.concatenate([[0], np.flatnonzero(kind[1:] != kind[:-1]) + 1])
     run = kind[change]
     start = np.zeros(len(kind) + 4, dtype=bool)
@@ -62,20 +89,34 @@ def joined_starts(texts: list[str]) -> tuple[str, np.ndarray, np.ndarray] | None
     quotes = change[quotes][code[change[quotes]] == _APOSTROPHE]
     for at in quotes[start[quotes]].tolist():
         for ending in CONTRACTIONS:
-            if joined.startswith(ending, at + 1):
+            if joined.startswith(ending, at + 1) and kind[at + len(ending)] == LETTER:
                 start[at + 1] = False
                 if kind[at + 1 + len(ending)] == LETTER:
                     start[at + 1 + len(ending)] = True
                 break
-    # A NUL after another is a run with it, yet ends a text of its own.
+    # A NUL after another is a run with it, yet ends a text of its own; so do special strings.
     start[stops] = True
-    return joined, np.flatnonzero(start), stops
+    start[[place for span in special for place in span]] = True
+    start[stops + 1] = True
+    begins = np.flatnonzero(start[: len(kind)])
+    data = joined.encode()
+    bounds = np.append(begins, len(kind))
+    lengths = np.diff(bounds)
+    if len(data) != len(kind):
+        width = 1 + (code > 0x7F).view(np.int8) + (code > 0x7FF).view(np.int8)  # no certain class lies beyond
+        bounds = np.concatenate([[0], np.cumsum(width, dtype=np.int32)])[bounds]
+    kept = np.ones(len(begins), dtype=bool)
+    nul = np.searchsorted(begins, stops)
+    kept[nul] = False
+    counts = np.diff(np.concatenate([[-1], nul])) - 1
+    return Cut(len(texts), data, bounds.astype(np.int32), lengths[kept], kept, counts)
 
 
-def split_batch(texts: list[str], slow, chunk: int = 200_000, marks: tuple[str, ...] = ()):
-    """Pre-tokens of each text: yields (first text, list of pieces, pieces per text).
+def cut_batch(texts: list[str], slow, chunk: int = 2_000_000, marks: re.Pattern | None = None):
+    """Yields the texts, in order, in cuts of bounded size.
 
-    ``slow`` splits one text that has characters of uncertain class or one of ``marks``.
+    ``marks`` finds special strings, which are pre-tokens of their own; ``slow`` splits a text without
+    them that has characters of uncertain class.
     """
     at = 0
     while at < len(texts):
@@ -84,27 +125,26 @@ def split_batch(texts: list[str], slow, chunk: int = 200_000, marks: tuple[str,
             size += len(texts[end])
             end += 1
         part = texts[at:end]
-        made = joined_starts(part)
-        if made is not None and any(m in made[0] for m in marks):
-            made = None
-        if made is None and len(part) > 1:
-            for i, text in enumerate(part):
-                yield from ((at + i, pieces, counts) for _, pieces, counts in split_batch([text], slow, chunk, marks))
-        elif made is None:
-            pieces = slow(part[0])
-            yield at, pieces, [len(pieces)]
+        made = _certain(part, marks)
+        if isinstance(made, Cut):
+            yield made
         else:
-            joined, starts, stops = made
-            places = starts.tolist()
-            pieces = [joined[a:b] for a, b in zip(places, places[1:], strict=False)]
-            # NULs are pieces too, except the last, at which the list ends.
-            bounds = np.searchsorted(starts, stops)
-            counts = np.diff(np.concatenate([[-1], bounds])) - 1
-            low, kept = 0, pieces
-            if len(part) > 1:
-                kept = []
-                for high in bounds.tolist():
-                    kept += pieces[low:high]
-                    low = high + 1
-            yield at, kept, counts.tolist()
+            low = 0
+            for unsure in [*made, len(part)]:
+                if low < unsure:
+                    yield _certain(part[low:unsure], marks)
+                if unsure < len(part):
+                    yield of_pieces(split_text(part[unsure], slow, marks))
+                low = unsure + 1
         at = end
+
+
+def split_text(text: str, slow, marks: re.Pattern | None = None) -> list[str]:
+    """Pre-tokens of one text by ``slow``, special strings apart."""
+    if marks is None:
+        return slow(text) if text else []
+    found, at = [], 0
+    for m in marks.finditer(text):
+        found += [*(slow(text[at : m.start()]) if at < m.start() else ()), m.group()]
+        at = m.end()
+    return found + (slow(text[at:]) if at < len(text) else [])

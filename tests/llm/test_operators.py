@@ -240,27 +240,61 @@ def test_pretokens_equal_the_pattern():
     letters = " '\n\tabsretvml1é!. 漢Ω٣\0​"
     texts = ["".join(draw.choice(letters) for _ in range(draw.randrange(30))) for _ in range(4000)]
     got = []
-    for _, pieces, counts in pretokens.split_batch(texts, pattern.findall, 1000):
-        for n in counts:
+    for cut in pretokens.cut_batch(texts, pattern.findall, 1000):
+        pieces = cut.pieces()
+        assert cut.lengths.tolist() == list(map(len, pieces)) and len(cut.counts) == cut.n_texts
+        for n in cut.counts.tolist():
             got.append(pieces[:n])
             pieces = pieces[n:]
     assert got == [pattern.findall(t) for t in texts]
 
 
 def test_counts_follow_edits(spark, odd, none):
-    sizes, draw = edit_counts.piece_sizes(encoder.encoder()), random.Random(3)
-    parts = ["'s", "'ll ", " ", "  ", "\n", "ab", "cde ", "é", "12", "!", "'", "re", "漢", "the "]
+    """Against the tokenizers library, with special strings that edits make, break and move."""
+    from tokenizers import Tokenizer
+
+    library = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
+    editor, draw = edit_counts._Editor(None), random.Random(3)
+    parts = ["'s", "'ll ", " ", "  ", "\n", "ab", "cde ", "é", "12", "!", "'", "re", "漢", "the ", "<|endoftext|>", "<|endof", "text|>", "<|endoftext|", "|>", ">", "\0"]
     made = lambda n: "".join(draw.choice(parts) for _ in range(n))
-    for _ in range(120):
-        text = made(draw.randrange(500))
-        tree = edit_counts.CountTree(*sizes(text)[1:])
-        for _ in range(5):
-            text, _ = edit_counts.edit(tree, text, draw.randrange(-2, len(text) + 5), draw.choice([0, 1, 20, 300]), made(draw.choice([0, 1, 10, 150])), sizes)
-            _, lengths, tokens = sizes(text)
-            flat = np.concatenate([np.zeros((2, 0), dtype=int), *tree.leaves], axis=1)
-            assert np.array_equal(flat, np.stack([lengths, tokens])) and tree.tokens == tokens.sum()
+
+    def check(tree, text):
+        lengths, tokens = editor.sizes(text)
+        flat = np.concatenate([np.zeros((2, 0), dtype=int), *tree.leaves], axis=1)
+        assert np.array_equal(flat, np.stack([lengths, tokens]))
+        assert tree.tokens == len(library.encode(text, add_special_tokens=False).ids) and tree.characters == len(text)
+
+    for _ in range(150):
+        text = made(draw.choice([0, 5, 40, 500]))
+        tree = next(edit_counts._fresh(editor.encode, [text]))
+        check(tree, text)
+        for _ in range(6):
+            text, _ = edit_counts.edit(tree, text, draw.randrange(-2, len(text) + 5), draw.choice([0, 1, 5, 20, 300]), made(draw.choice([0, 1, 2, 10, 150])), editor.sizes, editor.sight)
+            check(tree, text)
+            if draw.random() < 0.3:
+                tree = edit_counts.CountTree.stored(*tree.arrays())
+    for text, at, cut, more in (("hello <|endoftext| world", 18, 0, ">"), ("abc <|endofXtext|> tail words here", 11, 1, ""), ("a <|endoftext|> b", 4, 1, "E")):
+        tree = next(edit_counts._fresh(editor.encode, [text]))
+        check(tree, edit_counts.edit(tree, text, at, cut, more, editor.sizes, editor.sight)[0])
+
+
+def test_trees_are_kept_between_edits(spark, odd, none):
+    from tokenizers import Tokenizer
+
+    library = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
+    trees, texts = edit_counts.build_trees(odd), Counter((r.doc_id, r.text or "") for r in odd.collect())
+    for _ in range(2):
+        edited = edit_counts.apply_edits(trees.withColumn("edits", edit_counts.trial_edits(F.col("text")))).cache()
+        rows = edited.collect()
+        assert len(rows) == odd.count()
+        for r in rows:
+            assert r.tokens_after == len(library.encode(r.text, add_special_tokens=False).ids) == sum(r.tokens) and r.chars_after == len(r.text)
+        assert sum(r.n_reencoded for r in rows if r.n_pretokens > 1000) < 2000
+        trees = edited.select("doc_id", "text", *edit_counts.TREES)
+    assert sum(texts.values()) == len(rows)
     edits = odd.withColumn("edits", edit_counts.trial_edits(F.col("text")))
     assert edit_counts.count_with_edits(edits).count() == odd.count()
+    assert edit_counts.apply_edits(edit_counts.build_trees(none).withColumn("edits", F.lit(None).cast(edit_counts.EDITS))).count() == 0
     assert edit_counts.count_with_edits(none.withColumn("edits", F.lit(None).cast(edit_counts.EDITS))).count() == 0
     nothing = edit_counts.count_with_edits(odd.withColumn("edits", F.lit(None).cast(edit_counts.EDITS))).collect()
     assert all(r.tokens_before == r.tokens_after and r.n_reencoded == 0 for r in nothing)
@@ -299,11 +333,13 @@ def test_pieces_equal_the_library(spark, odd, none):
     parts = [" ", "  ", "the", "a", "n", "d", " and", "ing", "er", "\n", "é", "漢", "🙂", "x", "   ", "o", "u", ".", "\0"]
     texts = ["".join(draw.choice(parts) for _ in range(draw.randrange(20))) for _ in range(3000)]
     texts += [r.text for r in spark.read.parquet(f"{DATA}/documents.parquet").limit(60).collect()]
-    ids, sizes = coder.encode(texts)
+    ids, sizes = coder.encode([t.encode() for t in texts])
     ends = np.cumsum(sizes)
     for text, end, size in zip(texts, ends, sizes, strict=True):
         assert ids[end - size : end].tolist() == library.encode(text)
-        assert coder.decode(ids[end - size : end]) == text
+    assert coder.decode(ids, sizes).to_pylist() == texts
+    broken = np.array([coder.table.byte_ids[0xE2], coder.table.vocabulary + 5, -3])
+    assert coder.decode(broken, np.array([1, 0, 2])).to_pylist() == ["\ufffd", "", "\u2047  \u2047 "]
     out = piece_encoder.encode_and_decode(odd)
     assert out.columns == [*odd.columns, "piece_ids", "decoded"] and all(r.decoded == (r.text or "") for r in out.collect())
     back = piece_encoder.decode_ids(piece_encoder.encode_texts(odd))
