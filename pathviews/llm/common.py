@@ -31,22 +31,16 @@ def ship_package(spark: SparkSession) -> None:
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder that driver and executors share; a local one only where the session names none."""
+    """The folder that driver and executors share; a local one only for a local master without any."""
     folder = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not folder:
+        if not spark.sparkContext.master.startswith("local") or spark.sparkContext.master.startswith("local-cluster"):
+            raise RuntimeError("spark.checkpoint.dir names no folder that the driver and the executors share")
         folder = Path(tempfile.mkdtemp(prefix="pathviews-")).as_uri()
         spark.sparkContext.setCheckpointDir(folder)
     return folder
 
 
-def checkpointed(frame: DataFrame) -> DataFrame:
-    """The frame with its lineage cut by a reliable checkpoint in the shared folder."""
-    spark = frame.sparkSession
-    if not spark.sparkContext.getCheckpointDir():
-        spark.sparkContext.setCheckpointDir(shared_folder(spark))
-    return frame.checkpoint(eager=True)
-
-
 def stored(frame: DataFrame, name: str) -> DataFrame:
     """The frame written as a Parquet table in the shared folder and read again.
 
@@ -61,6 +55,28 @@ def store(frame: DataFrame, name: str) -> str:
     return path
 
 
+class Tables:
+    """Tables that one run of an operator writes, each removed when nothing reads it any more."""
+
+    def __init__(self, spark: SparkSession):
+        self.spark, self.paths = spark, {}
+
+    def keep(self, frame: DataFrame, name: str) -> DataFrame:
+        path = store(frame, name)
+        table = self.spark.read.schema(frame.schema).parquet(path)
+        self.paths[id(table)] = (table, path)
+        return table
+
+    def drop(self, *tables: DataFrame) -> None:
+        for table in tables:
+            remove(self.spark, self.paths.pop(id(table))[1])
+
+    def drop_all(self, but: DataFrame | None = None) -> None:
+        for table, _ in list(self.paths.values()):
+            if table is not but:
+                self.drop(table)
+
+
 def remove(spark: SparkSession, path: str) -> None:
     """Delete a table that ``store`` wrote and that no later read needs."""
     jvm = spark.sparkContext._jvm

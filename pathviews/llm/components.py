@@ -1,37 +1,76 @@
-"""Connected components of a link table, by alternating star contractions."""
+"""Connected components of a link table, by forests within tasks and minima between them."""
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import checkpointed
+from .common import Tables, ship_package
 
+#: Links of one task, about. Fewer in all than this are settled at once.
+TASK_LINKS = 500_000
 
-def connected_components(links: DataFrame, most_rounds: int = 60) -> DataFrame:
+
+def smallest_reachable(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The nodes of some links, ascending, and the smallest node that each can reach."""
+    nodes, place = np.unique(np.concatenate([a, b]), return_inverse=True)
+    left, right = place[: len(a)], place[len(a) :]
+    low = np.arange(len(nodes))
+    while True:
+        x, y = low[left], low[right]
+        apart = x != y
+        if not apart.any():
+            return nodes, nodes[low]
+        np.minimum.at(low, np.maximum(x[apart], y[apart]), np.minimum(x[apart], y[apart]))
+        while not np.array_equal(low, low[low]):
+            low = low[low]
+
+
+def _stars(batches):
+    """The nodes of a task's links, each with the smallest node that these links reach."""
+    parts = [np.stack([b.column(0).to_numpy(), b.column(1).to_numpy()]) for b in batches]
+    both = np.concatenate(parts, axis=1) if parts else np.zeros((2, 0), dtype=np.int64)
+    nodes, low = smallest_reachable(*both)
+    for at in range(0, len(nodes), 100_000):
+        yield pa.RecordBatch.from_arrays([pa.array(nodes[at : at + 100_000]), pa.array(low[at : at + 100_000])], ["node", "low"])
+
+
+def connected_components(links: DataFrame, task_links: int = TASK_LINKS) -> DataFrame:
     """The smallest node that each linked node can reach.
 
-    In: a, b (orderable, not null). Out: node, root, for every node that has a link. A round points each
-    node's neighbours at the smallest of them, first those above the node, then those below it; links
-    shrink to stars in a number of rounds that grows with the logarithm of the longest path. A round's
-    minimum is pre-aggregated in each task, so a node with very many links is no task's burden.
+    In: a, b (long, not null). Out: node, root, for every node that has a link, as a table of the shared folder.
+
+    Each task replaces its links by the smallest node that they reach. Where tasks found different ones for
+    a node, the smallest becomes the node's, and links join it to the others: a new level with fewer links,
+    among the found ones only. A node's answers are one per task at most, and the smallest node of a
+    component stays its own answer on all levels. Levels are settled by following these answers back down.
     """
-    links = links.where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-    links = checkpointed(links)
-    before = None
-    for _ in range(most_rounds):
-        both = links.union(links.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        low = both.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("low"))
-        above = both.join(low, "a").where("b > a").select(F.col("low").alias("a"), "b").where("a <> b").distinct()
-        down = above.select(F.col("b").alias("top"), F.col("a").alias("under"))
-        low = down.groupBy("top").agg(F.min("under").alias("low"))
-        star = down.join(low, "top")
-        below = star.select(F.col("low").alias("a"), F.col("under").alias("b")).union(star.select(F.col("low").alias("a"), F.col("top").alias("b")))
-        links = checkpointed(below.where("a <> b").distinct())
-        now = links.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(20,0)"))).first()
-        if tuple(now) == before:
+    spark = links.sparkSession
+    ship_package(spark)
+    tables, levels = Tables(spark), []
+    level = tables.keep(links.where("a <> b").select("a", "b"), "links")
+    while n := level.count():
+        tasks = -(-n // task_links)
+        stars = level.repartition(tasks).mapInArrow(_stars, "node long, low long")
+        if tasks > 1:
+            stars = stars.groupBy("node").agg(F.min("low").alias("low"), F.collect_set("low").alias("all"))
+        found = tables.keep(stars, "levels")
+        tables.drop(level)
+        levels.append(found)
+        if tasks == 1:
             break
-        before = tuple(now)
+        more = found.where(F.size("all") > 1).select(F.col("low").alias("a"), F.explode("all").alias("b")).where("a <> b")
+        level = tables.keep(more.distinct(), "links")
     else:
-        raise RuntimeError("links did not settle")
-    return links.select(F.col("b").alias("node"), F.col("a").alias("root")).union(links.select(F.col("a").alias("node"), F.col("a").alias("root")).distinct())
+        tables.drop(level)
+    if not levels:
+        return spark.createDataFrame([], "node long, root long")
+    roots = levels.pop().select("node", F.col("low").alias("root"))
+    for found in reversed(levels):
+        after = roots.withColumnRenamed("node", "low")
+        roots = found.join(after, "low", "left").select("node", F.coalesce("root", "low").alias("root"))
+    last = tables.keep(roots, "components")
+    tables.drop_all(but=last)
+    return last

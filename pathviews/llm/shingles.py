@@ -12,19 +12,33 @@ sets are one node.
 
 from __future__ import annotations
 
+from dataclasses import dataclass
+
 import numpy as np
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import ship_package
+from .common import Tables, ship_package
+from .groups import BLOCK, in_pairs_of_blocks, sorted_groups
 
 WIDTH, SEED = 5, 42
 #: Least similarity of linked sets, as a fraction.
 UPPER, LOWER = 4, 5
 #: Documents whose shingles are counted to find common ones, about; how often those occur there; how many are kept.
 SAMPLE, OFTEN, MOST_COMMON = 20_000, 5, 200_000
+#: Partners that a row of a large group proposes in each round; in the last one all. What is found similar in a
+#: round is one component in the next, so that copies of one text do not come as all their pairs.
+LIMITS = (2, None)
+#: Rows of a group all of whose pairs are proposed at once; rows of one that is searched by its rarer components.
+FEW, MANY = 8, 64
+#: Bits of a sketch: each tells whether an odd number of the set's shingles fall on it.
+SKETCH = 1024
+#: Bits below a set's size that hold a key's place in it.
+PLACE_BITS = 31
+#: Ids of documents that are broadcast, at most; more are joined by exchange.
+MOST_BROADCAST = 500_000
 
 
 def shingle_set(words: list[bytes], word_hashes: dict[bytes, int] | None = None) -> np.ndarray:
@@ -43,99 +57,208 @@ def shingle_set(words: list[bytes], word_hashes: dict[bytes, int] | None = None)
     return np.unique((total ^ (total >> np.uint64(31))).view(np.int64))
 
 
-def common_shingles(nodes: DataFrame) -> np.ndarray:
-    """Shingles that occur often in a sample of the nodes, rarest first."""
-    n = nodes.count()
-    part = nodes if n <= SAMPLE else nodes.where(F.pmod(F.xxhash64("node"), F.lit(1_000_000)) < F.lit(int(1_000_000 * SAMPLE / n) + 1))
-    counts = part.select(F.explode("shingles").alias("s")).groupBy("s").count().where(F.col("count") >= OFTEN)
+def node_of(shingles: np.ndarray) -> int:
+    """A hash that stands for a set of shingles."""
+    return xxhash.xxh64_intdigest(shingles.tobytes(), SEED) - (1 << 63)
+
+
+def sketch_of(shingles: np.ndarray) -> np.ndarray:
+    """The sketch of a set, as words of 64 bits."""
+    odd = np.bincount((shingles & (SKETCH - 1)), minlength=SKETCH) & 1
+    return np.packbits(odd.astype(np.uint8)).view(np.int64)
+
+
+def lists(arrays: list[np.ndarray]) -> pa.ListArray:
+    ends = np.cumsum([0, *map(len, arrays)]).astype(np.int32)
+    return pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(arrays) if arrays else np.zeros(0, dtype=np.int64)))
+
+
+@dataclass(frozen=True)
+class Common:
+    """Shingles that occur often, ascending, and the rank of each: the rarest first."""
+
+    shingles: np.ndarray
+    rank: np.ndarray
+
+    def first_shingles(self, found: np.ndarray) -> np.ndarray:
+        """The shingles that serve as keys of a set (ascending): its first ones, where common ones come last."""
+        if not len(found):
+            return found
+        if len(self.shingles):
+            at = np.minimum(np.searchsorted(self.shingles, found), len(self.shingles) - 1)
+            found = found[np.lexsort((found, np.where(self.shingles[at] == found, self.rank[at], -1)))]
+        return found[: len(found) - -(-UPPER * len(found) // LOWER) + 1]
+
+
+def sets(docs: DataFrame) -> DataFrame:
+    """node and shingles of each row."""
+    ship_package(docs.sparkSession)
+
+    def made(batches):
+        for batch in batches:
+            found = [shingle_set((t or b"").lower().split()) for t in batch.column(0).cast(pa.binary()).to_pylist()]
+            yield pa.RecordBatch.from_arrays([pa.array(list(map(node_of, found)), pa.int64()), lists(found)], ["node", "shingles"])
+
+    return docs.select("text").mapInArrow(made, "node long, shingles array<long>")
+
+
+def common_shingles(docs: DataFrame) -> Common:
+    """Shingles that occur often in a sample of the documents."""
+    n = docs.count()
+    part = docs if n <= SAMPLE else docs.where(F.pmod(F.xxhash64("doc_id"), F.lit(1_000_000)) < F.lit(int(1_000_000 * SAMPLE / n) + 1))
+    counts = sets(part).select(F.explode("shingles").alias("s")).groupBy("s").count().where(F.col("count") >= OFTEN)
     rows = counts.orderBy(F.desc("count"), "s").limit(MOST_COMMON).collect()
-    return np.array([r.s for r in reversed(rows)], dtype=np.int64)
+    order = np.array([r.s for r in reversed(rows)], dtype=np.int64)
+    place = np.argsort(order)
+    return Common(order[place], place)
 
 
-def first_shingles(shingles: np.ndarray, common: np.ndarray, rank: np.ndarray) -> np.ndarray:
-    """The shingles that serve as keys of a set: its first ones, where ``common`` (sorted) with its ``rank`` comes last."""
-    if len(common):
-        at = np.minimum(np.searchsorted(common, shingles), len(common) - 1)
-        shingles = shingles[np.lexsort((shingles, np.where(common[at] == shingles, rank[at], -1)))]
-    return shingles[: len(shingles) - -(-UPPER * len(shingles) // LOWER) + 1]
+class _Groups:
+    """Rows (key, part, size and place, node, root, block, and the words of a sketch if there is one), sorted by
+    key, part and size, as groups of key and part."""
 
+    def __init__(self, rows: np.ndarray):
+        self.rows, self.sketch = rows, rows[:, 6:].view(np.uint64)
+        _, self.part, packed, self.node, self.root, self.block = rows[:, :6].T
+        self.size, self.place = packed >> PLACE_BITS, packed & ((1 << PLACE_BITS) - 1)
+        new = np.flatnonzero(np.concatenate([[True], (rows[1:, :2] != rows[:-1, :2]).any(axis=1)]))
+        self.bounds = np.append(new, len(rows))
+        counts = np.diff(self.bounds)
+        self.group = np.repeat(np.arange(len(new)), counts)
+        self.members = np.repeat(counts, counts)
+        # Groups of one root have nothing to join.
+        self.mixed = np.repeat(np.minimum.reduceat(self.root, new) != np.maximum.reduceat(self.root, new), counts)
 
-def _meet(batches):
-    """Pairs of nodes of different components that may be similar, from rows sorted by key and size."""
+    def may_be_similar(self, at: np.ndarray, to: np.ndarray) -> np.ndarray:
+        """Whether two rows of a group, by sizes and places of their key, are worth comparing; never wrongly not."""
+        most = np.minimum(self.size[at] - self.place[at], self.size[to] - self.place[to])
+        near = (self.root[at] != self.root[to]) & ((UPPER + LOWER) * most >= UPPER * (self.size[at] + self.size[to]))
+        # Rows of one block meet where it is dealt with itself.
+        near &= (self.block[at] != self.block[to]) | (self.part[at] == self.block[at] * ((1 << 31) + 1))
+        if self.sketch.shape[1]:
+            at, to = at[near], to[near]
+            # Sketches differ in no more places than the sets have members apart.
+            differ = np.bitwise_count(self.sketch[at] ^ self.sketch[to]).sum(axis=1, dtype=np.int64)
+            near[near] = (UPPER + LOWER) * differ <= (2 * LOWER - UPPER - LOWER) * (self.size[at] + self.size[to])
+        return near
 
-    def pairs(rows: np.ndarray):
-        key, size, place, node, root = rows.T
-        at, lag, found, n_found = np.arange(len(rows)), 0, [], 0
+    def pairs(self, limit: int | None):
+        """Pairs of nodes of different roots that may be similar: in groups of more than ``FEW`` rows only each
+        row with the next ones up to ``limit``, if there is one."""
+        at, lag, found, n_found = np.flatnonzero(self.mixed & ((self.members <= MANY) | (limit is not None))), 0, [], 0
         while len(at):
             lag += 1
-            at = at[at + lag < len(rows)]
+            if limit is not None and lag > limit:
+                at = at[self.members[at] <= FEW]
+            at = at[at + lag < len(self.rows)]
             # Larger sizes come later, so that who has no partner at this distance has none beyond.
-            at = at[(key[at] == key[at + lag]) & (UPPER * size[at + lag] <= LOWER * size[at])]
-            to = at + lag
-            most = np.minimum(size[at] - place[at], size[to] - place[to])
-            near = (root[at] != root[to]) & ((UPPER + LOWER) * most >= UPPER * (size[at] + size[to]))
-            if near.any():
-                a, b = node[at[near]], node[to[near]]
-                found.append(np.stack([np.minimum(a, b), np.maximum(a, b)], axis=1))
-                n_found += len(a)
-            if n_found > 500_000 or (found and not len(at)):
-                unique = np.unique(np.concatenate(found), axis=0)
-                yield pa.RecordBatch.from_arrays([pa.array(unique[:, 0].copy()), pa.array(unique[:, 1].copy())], ["a", "b"])
+            at = at[(self.group[at] == self.group[at + lag]) & (UPPER * self.size[at + lag] <= LOWER * self.size[at])]
+            near = at[self.may_be_similar(at, at + lag)]
+            if len(near):
+                found.append(_ordered(self.node[near], self.node[near + lag]))
+                n_found += len(near)
+            if n_found > 500_000:
+                yield np.unique(np.concatenate(found), axis=0)
                 found, n_found = [], 0
+        if limit is None:
+            for k in np.unique(self.group[self.mixed & (self.members > MANY)]).tolist():
+                every = np.arange(self.bounds[k], self.bounds[k + 1])
+                roots, counts = np.unique(self.root[every], return_counts=True)
+                # A pair of different roots has a member outside the most frequent one.
+                for row in every[self.root[every] != roots[counts.argmax()]].tolist():
+                    to = every[self.may_be_similar(np.full(len(every), row), every)]
+                    found.append(_ordered(np.full(len(to), self.node[row]), self.node[to]))
+                    n_found += len(to)
+                    if n_found > 500_000:
+                        yield np.unique(np.concatenate(found), axis=0)
+                        found, n_found = [], 0
+        if found:
+            yield np.unique(np.concatenate(found), axis=0)
 
-    held, parts = np.zeros((0, 5), dtype=np.int64), []
-    for batch in batches:
-        fresh = np.stack([batch.column(i).to_numpy() for i in range(5)], axis=1)
-        if not len(fresh):
-            continue
-        parts.append(fresh)
-        if fresh[-1, 0] == parts[0][0, 0]:
+    def later(self) -> np.ndarray:
+        """Rows of the groups in which ``limit`` may have left out pairs."""
+        return self.rows[self.mixed & (self.members > FEW)]
+
+
+def _ordered(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    return np.stack([np.minimum(a, b), np.maximum(a, b)], axis=1)
+
+
+def _meet(batches, limit: int | None, most: int | None, width: int = 6):
+    """Pairs of each group of a sorted stream, up to ``limit``; with ``most``, rows of groups that may have more
+    pairs go on, those beyond ``most`` rows numbered by block."""
+    names = ["a", "b", "key", "packed", "node", "block"]
+    waiting, size = [], 0
+
+    def pairs_of(found: np.ndarray):
+        none = pa.nulls(len(found), pa.int64())
+        return pa.RecordBatch.from_arrays([pa.array(found[:, 0].copy()), pa.array(found[:, 1].copy()), none, none, none, none], names)
+
+    def rows_of(rows: np.ndarray, block: np.ndarray):
+        none = pa.nulls(len(rows), pa.int64())
+        return pa.RecordBatch.from_arrays([none, none, *(pa.array(c.copy()) for c in (rows[:, 0], rows[:, 2], rows[:, 3], block))], names)
+
+    def settled():
+        groups = _Groups(np.concatenate(waiting))
+        yield from map(pairs_of, groups.pairs(limit))
+        if most is not None:
+            rows = groups.later()
+            yield rows_of(rows, np.zeros(len(rows), dtype=np.int64))
+
+    for rows, before in sorted_groups(batches, width, 2, most):
+        if before is not None:
+            yield rows_of(rows, (before + np.arange(len(rows))) // BLOCK)
             continue
-        held = np.concatenate(parts)
-        last = int(np.searchsorted(held[:, 0], held[-1, 0]))
-        yield from pairs(held[:last])
-        parts = [held[last:]]
-    if parts:
-        yield from pairs(np.concatenate(parts))
+        waiting.append(rows)
+        size += len(rows)
+        if size > 100_000:
+            yield from settled()
+            waiting, size = [], 0
+    if waiting:
+        yield from settled()
 
 
-def candidates(nodes: DataFrame, roots: DataFrame) -> DataFrame:
-    """Pairs (a, b) of nodes that may be similar and are not of one component in ``roots`` (node, root).
+_MET = "a long, b long, key long, packed long, node long, block long"
 
-    In: node, shingles; every node once. Holds all similar pairs of different components.
+
+def first_meetings(nodes: DataFrame, roots: DataFrame, tables: Tables) -> tuple[DataFrame, DataFrame]:
+    """Pairs (a, b) of nodes that share a key, may be similar and are not of one component in ``roots``
+    (node, root); and the rows of large groups, in which further such pairs may be.
+
+    In: node, size and keys; every node once.
     """
     ship_package(nodes.sparkSession)
-    order = common_shingles(nodes)
-    rank = np.argsort(order)
-    common = order[rank]
+    rooted = nodes.join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
+    rows = rooted.select("node", "size", "root", F.posexplode("keys").alias("place", "key"))
+    packed = F.shiftleft("size", PLACE_BITS) + F.col("place")
+    zero = F.lit(0).cast("long")
+    dealt = rows.select("key", packed.alias("packed"), "node", "root").repartition("key").sortWithinPartitions("key", "packed", "node")
+    dealt = dealt.select("key", zero.alias("part"), "packed", "node", "root", zero.alias("block"))
+    first = tables.keep(dealt.mapInArrow(lambda b: _meet(b, LIMITS[0], 2 * BLOCK), _MET), "meetings")
+    return first.where("key IS NULL").select("a", "b").distinct(), first.where("key IS NOT NULL").drop("a", "b")
 
-    def keyed(batches):
-        for batch in batches:
-            sets, out = batch.column(1), []
-            flat, ends = sets.flatten().to_numpy(), np.cumsum(np.concatenate([[0], sets.value_lengths().to_numpy()]))
-            node, root = batch.column(0).to_numpy(), batch.column(2).to_numpy()
-            for i in range(len(sets)):
-                if ends[i + 1] > ends[i]:
-                    keys = first_shingles(flat[ends[i] : ends[i + 1]], common, rank)
-                    rows = np.empty((len(keys), 5), dtype=np.int64)
-                    rows[:, 0], rows[:, 1], rows[:, 2] = keys, ends[i + 1] - ends[i], np.arange(len(keys))
-                    rows[:, 3], rows[:, 4] = node[i], root[i]
-                    out.append(rows)
-            rows = np.concatenate(out) if out else np.zeros((0, 5), dtype=np.int64)
-            for at in range(0, len(rows), 100_000):
-                part = rows[at : at + 100_000]
-                yield pa.RecordBatch.from_arrays([pa.array(part[:, k].copy()) for k in range(5)], ["key", "size", "place", "node", "root"])
-
-    rooted = nodes.join(roots, "node", "left").select("node", "shingles", F.coalesce("root", "node").alias("root"))
-    keys = rooted.mapInArrow(keyed, "key long, size long, place long, node long, root long")
-    return keys.repartition("key").sortWithinPartitions("key", "size").mapInArrow(_meet, "a long, b long").distinct()
-
-
-def similar(pairs: DataFrame, nodes: DataFrame) -> DataFrame:
-    """The pairs (a, b) whose sets have at least the similarity asked for, by the sets themselves."""
+
+def more_meetings(rows: DataFrame, nodes: DataFrame, roots: DataFrame, limit: int | None) -> DataFrame:
+    """Pairs (a, b) among the rows of large groups that may be similar, by their sketches too, and are not of one component."""
+    about = nodes.join(roots, "node", "left").select("node", F.coalesce("root", "node").alias("root"), "sketch")
+    words, width = [F.col("sketch")[i].alias(f"s{i}") for i in range(SKETCH // 64)], 6 + SKETCH // 64
+    dealt = in_pairs_of_blocks(rows).join(about, "node").select("key", "part", "packed", "node", "root", "block", *words)
+    dealt = dealt.repartition("key", "part").sortWithinPartitions("key", "part", "packed", "node")
+    return dealt.mapInArrow(lambda b: _meet(b, limit, None, width), _MET).select("a", "b").distinct()
+
+
+def similar(pairs: DataFrame, nodes: DataFrame, docs: DataFrame, tables: Tables) -> DataFrame:
+    """The pairs (a, b) whose sets have at least the similarity asked for, by the sets themselves.
+
+    The sets are made anew from the texts of one document per node of a pair. Their ids are broadcast if a
+    count shows that they are few; else texts are joined by exchange.
+    """
     ends = pairs.select(F.col("a").alias("node")).union(pairs.select(F.col("b").alias("node"))).distinct()
-    some = nodes.join(ends, "node", "left_semi")
-    left = pairs.join(some.select(F.col("node").alias("a"), F.col("shingles").alias("x")), "a")
-    both = left.join(some.select(F.col("node").alias("b"), F.col("shingles").alias("y")), "b")
+    wanted = tables.keep(nodes.join(ends, "node", "left_semi").select("doc_id").distinct(), "wanted")
+    few = wanted.count() <= MOST_BROADCAST
+    some = docs.join(F.broadcast(wanted) if few else wanted, "doc_id", "left_semi")
+    made = tables.keep(sets(some), "sets")
+    left = pairs.join(made.select(F.col("node").alias("a"), F.col("shingles").alias("x")), "a")
+    both = left.join(made.select(F.col("node").alias("b"), F.col("shingles").alias("y")), "b")
     shared = F.size(F.array_intersect("x", "y"))
     return both.where((UPPER + LOWER) * shared >= UPPER * (F.size("x") + F.size("y"))).select("a", "b")

@@ -25,16 +25,17 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import golay, shingles
-from .common import checkpointed, ship_package, stored, table
+from .common import Tables, ship_package, stored, table
 from .components import connected_components
+from .groups import BLOCK, in_pairs_of_blocks, sorted_groups
 
 #: Differing bits of linked fingerprints, at most. The keys are made for this number.
 MOST_BITS = 3
 SEED = 42
 #: First bit and length of each segment.
 SEGMENTS = ((0, 22), (22, 21), (43, 21))
-#: Fingerprints of a key's group that one task compares at once.
-BLOCK = 16_384
+#: Bits of a key below its family.
+FAMILY_BITS = 44
 #: Groups up to this size are compared place by place for a whole batch.
 SMALL = 24
 
@@ -93,17 +94,19 @@ def fingerprints(docs: DataFrame, width: int = 3, distinct: bool = False, famili
     return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(made, schema)
 
 
-def fuzzy_keys(prints: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """All keys of fingerprints, and the place of each key's fingerprint."""
+def fuzzy_keys(prints: np.ndarray, families: np.ndarray | int = 0) -> tuple[np.ndarray, np.ndarray]:
+    """All keys of fingerprints, and the place of each key's fingerprint. Families share no keys."""
     u = prints.view(np.uint64)
     segments = [((u >> np.uint64(at)) & np.uint64((1 << n) - 1)).astype(np.int64) for at, n in SEGMENTS]
     near = [golay.keys(s) for s in segments]
     halves = [(s & 1023, s >> 10) for s in segments]
     found, places, every = [], [], np.arange(len(u))
+    upper = np.broadcast_to(np.asarray(families, dtype=np.int64), len(u))
+
     def add(kind: int, codes: np.ndarray, rest: np.ndarray) -> None:
         for column in codes.T:
             has = column >= 0
-            found.append((np.int64(kind) << 40) | (rest[has] << 12) | column[has])
+            found.append((upper[has] << FAMILY_BITS) | (np.int64(kind) << 40) | (rest[has] << 12) | column[has])
             places.append(every[has])
 
     kind = 0
@@ -149,155 +152,154 @@ def _linked(keys: np.ndarray, parts: np.ndarray, prints: np.ndarray) -> list[np.
             break
         a, b = prints[at], prints[at + lag]
         near = np.bitwise_count((a ^ b).view(np.uint64)) <= MOST_BITS
-        out.append(np.stack([a[near], b[near]], axis=1))
+        out.append(np.stack([keys[at[near]] >> FAMILY_BITS, a[near], b[near]], axis=1))
     for k in np.flatnonzero(sizes > SMALL):
-        out.append(np.array(_forest(np.unique(prints[new[k] : new[k] + sizes[k]])), dtype=np.int64).reshape(-1, 2))
+        found = np.array(_forest(np.unique(prints[new[k] : new[k] + sizes[k]])), dtype=np.int64).reshape(-1, 2)
+        out.append(np.insert(found, 0, keys[new[k]] >> FAMILY_BITS, axis=1))
     return out
 
 
 def _link_groups(batches, most: int | None):
     """Links of each group of a sorted stream; members of a group beyond ``most`` go on, numbered by block."""
-    names = ["a", "b", "key", "block"]
-
-    def rows(links: list[np.ndarray]):
-        found = np.unique(np.concatenate(links), axis=0) if links else np.zeros((0, 2), dtype=np.int64)
-        none = pa.nulls(len(found), pa.int64())
-        return pa.RecordBatch.from_arrays([pa.array(found[:, 0].copy()), pa.array(found[:, 1].copy()), none, none], names)
-
-    def later(prints: np.ndarray, key: int, first: int):
-        block = (first + np.arange(len(prints))) // BLOCK
-        none = pa.nulls(len(prints), pa.int64())
-        return pa.RecordBatch.from_arrays([pa.array(prints), none, pa.array(np.full(len(prints), key)), pa.array(block)], names)
-
-    held = np.zeros((0, 3), dtype=np.int64)
-    passed = 0  # members of the group at the end of ``held`` that have gone on already
-    for batch in batches:
-        fresh = np.stack([batch.column(i).to_numpy() for i in range(3)], axis=1)
-        if not len(fresh):
-            continue
-        if passed:
-            same = (fresh[:, :2] == held[0, :2]).all(axis=1)
-            n = int(same.argmin()) if not same.all() else len(fresh)
-            if n:
-                yield later(fresh[:n, 2].copy(), int(held[0, 0]), passed)
-            passed += n
-            if n == len(fresh):
-                continue
-            fresh, held, passed = fresh[n:], held[:0], 0
-        held = np.concatenate([held, fresh])
-        last = (held[:, :2] == held[-1, :2]).all(axis=1)
-        tail = len(held) - int(last.argmax()) if last.any() else 0
-        whole, held = held[: len(held) - tail], held[len(held) - tail :]
-        if len(whole):
-            yield rows(_linked(whole[:, 0], whole[:, 1], np.ascontiguousarray(whole[:, 2])))
-        if most is not None and len(held) > most:
-            yield later(held[:, 2].copy(), int(held[0, 0]), 0)
-            passed, held = len(held), held[:1]
-    if len(held) and not passed:
-        yield rows(_linked(held[:, 0], held[:, 1], np.ascontiguousarray(held[:, 2])))
-
-
-def links(prints: DataFrame) -> DataFrame:
-    """Links (a, b) between distinct fingerprints that keep all components of the full link graph.
-
-    In: column fp, distinct values. Exact for any group size.
+    names = ["family", "a", "b", "key", "block"]
+    for rows, before in sorted_groups(batches, 3, 2, most):
+        if before is None:
+            links = _linked(rows[:, 0], rows[:, 1], np.ascontiguousarray(rows[:, 2]))
+            found = np.unique(np.concatenate(links), axis=0) if links else np.zeros((0, 3), dtype=np.int64)
+            none = pa.nulls(len(found), pa.int64())
+            columns = [*(pa.array(c.copy()) for c in found.T), none, none]
+        else:
+            none = pa.nulls(len(rows), pa.int64())
+            columns = [none, pa.array(rows[:, 2].copy()), none, pa.array(rows[:, 0].copy()), pa.array((before + np.arange(len(rows))) // BLOCK)]
+        yield pa.RecordBatch.from_arrays(columns, names)
+
+
+def links(prints: DataFrame, tables: Tables) -> DataFrame:
+    """Links (family, a, b) between distinct fingerprints that keep all components of the full link graph.
+
+    In: columns family and fp, distinct. Exact for any group size.
     """
     ship_package(prints.sparkSession)
 
     def spread(batches):
         for batch in batches:
-            all_prints = batch.column(0).to_numpy()
+            families, all_prints = batch.column(0).to_numpy(), batch.column(1).to_numpy()
             for at in range(0, len(all_prints), 20_000):
                 part = np.ascontiguousarray(all_prints[at : at + 20_000])
-                keys, places = fuzzy_keys(part)
-                yield pa.RecordBatch.from_arrays([pa.array(keys), pa.array(np.zeros(len(keys), np.int64)), pa.array(part[places])], ["key", "part", "fp"])
-
-    schema = "a long, b long, key long, block long"
-    keyed = prints.mapInArrow(spread, "key long, part long, fp long").repartition("key").sortWithinPartitions("key", "part", "fp")
-    first = checkpointed(keyed.mapInArrow(lambda b: _link_groups(b, 2 * BLOCK), schema))
-    found = first.where("key IS NULL").select("a", "b")
+                keys, places = fuzzy_keys(part, families[at : at + 20_000])
+                yield pa.RecordBatch.from_arrays([pa.array(keys), pa.array(part[places])], ["key", "fp"])
+
+    schema = "family long, a long, b long, key long, block long"
+    keyed = prints.select(F.col("family").cast("long"), "fp").mapInArrow(spread, "key long, fp long").repartition("key")
+    keyed = keyed.select("key", F.lit(0).cast("long").alias("part"), "fp").sortWithinPartitions("key", "fp")
+    first = tables.keep(keyed.mapInArrow(lambda b: _link_groups(b, 2 * BLOCK), schema), "links")
+    found = first.where("key IS NULL").select("family", "a", "b")
     blocks = first.where("key IS NOT NULL").select(F.col("a").alias("fp"), "key", "block")
     if not blocks.isEmpty():
-        last = blocks.groupBy("key").agg(F.max("block").alias("last"))
-        other = F.explode(F.sequence(F.lit(0), F.col("last")))
-        pairs = blocks.join(last, "key").withColumn("other", other)
-        part = F.least("block", "other") * F.lit(1 << 31) + F.greatest("block", "other")
-        dealt = pairs.select("key", part.alias("part"), "fp").repartition("key", "part").sortWithinPartitions("key", "part", "fp")
-        found = found.union(dealt.mapInArrow(lambda b: _link_groups(b, None), schema).select("a", "b"))
+        dealt = in_pairs_of_blocks(blocks).select("key", "part", "fp").repartition("key", "part").sortWithinPartitions("key", "part", "fp")
+        found = found.union(dealt.mapInArrow(lambda b: _link_groups(b, None), schema).select("family", "a", "b"))
     return found.distinct()
 
 
 def classes(prints: DataFrame) -> DataFrame:
     """The component of every row: doc_id, the fingerprint and component_id, the smallest doc_id reachable."""
-    roots = connected_components(links(prints.select(F.col("fp0").alias("fp")).distinct()))
+    tables = Tables(prints.sparkSession)
+    distinct = prints.select(F.lit(0).alias("family"), F.col("fp0").alias("fp")).distinct()
+    roots = connected_components(links(distinct, tables))
+    tables.drop_all()
     low = prints.groupBy("fp0").agg(F.min("doc_id").alias("low"))
     rooted = low.join(roots.withColumnRenamed("node", "fp0"), "fp0", "left").withColumn("root", F.coalesce("root", "fp0"))
     smallest = rooted.groupBy("root").agg(F.min("low").alias("component_id"))
     return prints.join(rooted.join(smallest, "root").select("fp0", "component_id"), "fp0", "left").select(*prints.columns, "component_id")
 
 
-def described(docs: DataFrame, families: int) -> DataFrame:
-    """doc_id, fingerprints of distinct words (fp0, fp1, ...), five-word shingles and node, a hash of these, per document with doc_id."""
+def described(docs: DataFrame, families: int, common: shingles.Common) -> DataFrame:
+    """Per document with doc_id: node, a hash of its five-word shingles; their number; its fingerprints of
+    distinct words; the shingles that serve as keys; and a sketch of all."""
     ship_package(docs.sparkSession)
 
     def made(batches):
         for batch in batches:
             texts = batch.column(1).cast(pa.binary()).to_pylist()
-            out, sets = np.zeros((families, len(texts)), dtype=np.int64), []
+            prints, sets, keys = np.zeros((len(texts), families), dtype=np.int64), [], []
             for i, text in enumerate(texts):
                 words = (text or b"").lower().split()
                 known = {w: xxhash.xxh64_intdigest(w, SEED) for w in dict.fromkeys(words)}
                 hashes = np.fromiter(known.values(), dtype=np.uint64, count=len(known))
                 for family in range(families):
-                    out[family, i] = fingerprint(mixed(hashes, family))
+                    prints[i, family] = fingerprint(mixed(hashes, family))
                 sets.append(shingles.shingle_set(words, known))
-            ends = np.cumsum([0, *map(len, sets)]).astype(np.int32)
-            flat = np.concatenate(sets) if sets else np.zeros(0, dtype=np.int64)
-            arrays = [batch.column(0), *map(pa.array, out), pa.ListArray.from_arrays(pa.array(ends), pa.array(flat))]
-            yield pa.RecordBatch.from_arrays(arrays, ["doc_id", *(f"fp{f}" for f in range(families)), "shingles"])
-
-    schema = "doc_id long, " + ", ".join(f"fp{f} long" for f in range(families)) + ", shingles array<long>"
-    rows = docs.where("doc_id IS NOT NULL").select(F.col("doc_id").cast("long"), "text").mapInArrow(made, schema)
-    return rows.withColumn("node", F.xxhash64("shingles"))
-
-
-def fingerprint_pairs(prints: DataFrame, families: int) -> DataFrame:
-    """Pairs (a, b) of nodes with near fingerprints in one of the families."""
-    pairs = None
-    for f in range(families):
-        fp = f"fp{f}"
-        found = links(prints.select(F.col(fp).alias("fp")).distinct())
-        # Nodes of one fingerprint hang on the smallest of them, fingerprints on each other through these.
-        least = prints.groupBy(fp).agg(F.min("node").alias("low"))
-        own = prints.join(least, fp).select(F.col("node").alias("a"), F.col("low").alias("b"))
-        ends = found.join(least.select(F.col(fp).alias("a"), F.col("low").alias("x")), "a").join(least.select(F.col(fp).alias("b"), F.col("low").alias("y")), "b")
-        more = own.union(ends.select("x", "y"))
-        pairs = more if pairs is None else pairs.union(more)
-    return pairs.where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-
-
-def keep_one(docs: DataFrame, families: int = 4) -> DataFrame:
+                keys.append(common.first_shingles(sets[-1]))
+            yield pa.RecordBatch.from_arrays(
+                [
+                    batch.column(0),
+                    pa.array(list(map(shingles.node_of, sets)), pa.int64()),
+                    pa.array(list(map(len, sets)), pa.int64()),
+                    shingles.lists(list(prints)),
+                    shingles.lists(keys),
+                    shingles.lists(list(map(shingles.sketch_of, sets))),
+                ],
+                ["doc_id", "node", "size", "prints", "keys", "sketch"],
+            )
+
+    rows = docs.where("doc_id IS NOT NULL").select(F.col("doc_id").cast("long"), "text")
+    return rows.mapInArrow(made, "doc_id long, node long, size long, prints array<long>, keys array<long>, sketch array<long>")
+
+
+def fingerprint_pairs(nodes: DataFrame, tables: Tables) -> DataFrame:
+    """Pairs (a, b) of nodes with near fingerprints in one of the families. In: node, prints."""
+    rows = nodes.select("node", F.posexplode("prints").alias("family", "fp"))
+    # Nodes of one fingerprint hang on the smallest of them, fingerprints on each other through these.
+    least = tables.keep(rows.groupBy("family", "fp").agg(F.min("node").alias("low")), "fingerprints")
+    own = rows.join(least, ["family", "fp"]).select(F.col("node").alias("a"), F.col("low").alias("b"))
+    left = least.select("family", F.col("fp").alias("a"), F.col("low").alias("x"))
+    right = least.select("family", F.col("fp").alias("b"), F.col("low").alias("y"))
+    ends = links(least.select("family", "fp"), tables).join(left, ["family", "a"]).join(right, ["family", "b"]).select("x", "y")
+    return own.union(ends).where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+
+
+def near_copies(docs: DataFrame, families: int = 1) -> DataFrame:
+    """The group of each document: doc_id and root, for rows with doc_id, as a table of the shared folder.
+
+    Groups are components of pairs whose five-word shingles have a Jaccard similarity of 0.8 or more.
+    Near fingerprints of distinct words propose pairs; all pairs between different groups that these leave
+    out meet at a key of their first shingles. No pair counts before its shingles are compared. Rows that
+    repeat a doc_id count as copies of each other, with the smallest of their nodes as root of all.
+    """
+    tables = Tables(docs.sparkSession)
+    rows = tables.keep(described(docs, families, shingles.common_shingles(docs)), "described")
+    ids = rows.select("doc_id", "node").distinct()
+    # One row of each set of shingles; a document with that set is enough to compare it.
+    nodes = tables.keep(rows.groupBy("node").agg(F.min("doc_id").alias("doc_id"), *(F.first(c).alias(c) for c in ("size", "prints", "keys", "sketch"))), "nodes")
+    twice = ids.groupBy("doc_id").agg(F.min("node").alias("a"), F.collect_set("node").alias("b")).where(F.size("b") > 1)
+    own = twice.select("a", F.explode("b").alias("b")).where("a <> b")
+    pairs = tables.keep(fingerprint_pairs(nodes, tables), "pairs")
+    roots = connected_components(shingles.similar(pairs, nodes, docs, tables).union(own))
+    pairs, left = shingles.first_meetings(nodes, roots, tables)
+    for limit in shingles.LIMITS:
+        if limit != shingles.LIMITS[0]:
+            pairs = shingles.more_meetings(left, nodes, roots, limit)
+        pairs = tables.keep(pairs, "pairs")
+        joined = roots.select(F.col("node").alias("a"), F.col("root").alias("b"))
+        roots = connected_components(joined.union(shingles.similar(pairs, nodes, docs, tables)))
+        if left.isEmpty():
+            break
+    grouped = ids.join(roots, "node", "left").select("doc_id", F.coalesce("root", "node").alias("root")).distinct()
+    last = tables.keep(grouped, "groups")
+    tables.drop_all(but=last)
+    return last
+
+
+def keep_one(docs: DataFrame, families: int = 1) -> DataFrame:
     """Documents with one of each near-duplicate group: the row with the smallest doc_id.
 
-    Near duplicates have five-word shingles with a Jaccard similarity of 0.8 or more; groups are components
-    of such pairs. Four families of fingerprints of distinct words, which change little under scattered
-    edits, propose most of them; all others between different groups are found by their first shingles. No
-    pair counts before its shingles are compared, and texts with equal shingles are one. Rows that repeat a doc_id count as copies of each other; rows without doc_id are kept.
+    Rows that repeat a doc_id count as copies of each other; rows without doc_id are kept.
     """
-    prints = stored(described(docs, families), "fingerprints")
-    nodes = stored(prints.groupBy("node").agg(F.first("shingles").alias("shingles")), "shingle-sets")
-    ids = prints.select("doc_id", "node").distinct()
-    own = ids.join(ids.groupBy("doc_id").agg(F.min("node").alias("low")), "doc_id").where("node <> low").select(F.col("low").alias("a"), F.col("node").alias("b"))
-    near = checkpointed(fingerprint_pairs(prints.drop("shingles"), families))
-    near = checkpointed(shingles.similar(near, nodes).union(own))
-    roots = checkpointed(connected_components(near))
-    more = checkpointed(shingles.similar(checkpointed(shingles.candidates(nodes, roots)), nodes))
-    roots = connected_components(near.union(more))
-    rooted = ids.join(roots, "node", "left").select("doc_id", F.coalesce("root", "node").alias("root"))
-    lowest = rooted.groupBy("root").agg(F.min("doc_id").alias("low"))
-    gone = rooted.join(lowest, "root").where("doc_id <> low").select("doc_id").distinct()
+    groups, tables = near_copies(docs, families), Tables(docs.sparkSession)
+    first = groups.groupBy("root").agg(F.min("doc_id").alias("first"))
+    gone = tables.keep(groups.join(first, "root").where("doc_id <> first").select("doc_id").distinct(), "gone")
     left = docs.join(gone, "doc_id", "left_anti")
-    twice = checkpointed(prints.groupBy("doc_id").count().where("count > 1").select("doc_id"))
+    twice = tables.keep(docs.where("doc_id IS NOT NULL").groupBy("doc_id").count().where("count > 1").select("doc_id"), "repeated")
     if twice.isEmpty():
         return left.select(docs.columns)
     once = left.join(twice, "doc_id", "left_anti").select(docs.columns)

@@ -147,7 +147,7 @@ def test_large_groups_go_on_block_by_block():
     split = [batch.slice(i, 7) for i in range(0, 102, 7)]
     rows = [r for b in simhash._link_groups(split, 20) for r in b.to_pylist()]
     assert sorted(r["a"] for r in rows if r["key"] == 5) == prints.tolist()
-    assert [(r["a"], r["b"]) for r in rows if r["key"] is None] == [(0, 1)]
+    assert [(r["family"], r["a"], r["b"]) for r in rows if r["key"] is None] == [(0, 0, 1)]
 
 
 def test_simhash_fingerprints_and_keep_one(spark, odd, none):
@@ -416,7 +416,7 @@ def test_near_copies_with_block_edits_are_found(spark):
     docs = spark.createDataFrame(rows, "doc_id long, text string")
     want = brute_kept(rows)
     assert 20 < len(want) < 60
-    assert {r.doc_id for r in simhash.keep_one(docs).collect()} <= want
+    assert {r.doc_id for r in simhash.keep_one(docs).collect()} == want
 
 
 def test_look_alikes_stay(spark):
