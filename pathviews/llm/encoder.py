@@ -12,7 +12,7 @@ from . import pretokens
 from .slices import SliceCoder
 
 #: Pre-tokens that a worker remembers in each of two generations.
-MOST_REMEMBERED = 400_000
+MOST_REMEMBERED = 250_000
 VOCABULARY = "byte_bpe_50k.json"
 
 

@@ -35,9 +35,9 @@ MARK = "▁"
 MODEL = "piece_bpe_32k.model"
 _MARK = MARK.encode()
 #: Distinct words that a worker remembers in each of two generations.
-MOST_REMEMBERED = 400_000
+MOST_REMEMBERED = 150_000
 #: Transitions and pairs of pieces that a walk remembers, at most.
-MOST_STEPS = 600_000
+MOST_STEPS = 250_000
 #: What an unknown character costs below the lowest score of any piece.
 UNKNOWN_PENALTY = 10.0
 
@@ -382,7 +382,7 @@ def piece_encoder(path: str | None = None) -> PieceEncoder:
     return PieceEncoder(path)
 
 
-def runs(sizes: np.ndarray, most: int = 4_000_000):
+def runs(sizes: np.ndarray, most: int = 2_000_000):
     """Bounds of runs of neighbours whose sizes come to a bounded sum, one member at least."""
     low = total = 0
     for at, size in enumerate(sizes.tolist()):

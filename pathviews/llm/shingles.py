@@ -35,6 +35,8 @@ LIMITS = (2, None)
 FEW, MANY = 8, 64
 #: Bits of a sketch: each tells whether an odd number of the set's shingles fall on it.
 SKETCH = 1024
+#: Bits of a shingle that its key leaves out; shingles of one key only make more pairs to be compared.
+KEY_SHIFT = 12
 #: Bits below a set's size that hold a key's place in it.
 PLACE_BITS = 31
 #: Ids of documents that are broadcast, at most; more are joined by exchange.
@@ -57,7 +59,7 @@ def shingle_set(words: list[bytes], word_hashes: dict[bytes, int] | None = None)
     return np.unique((total ^ (total >> np.uint64(31))).view(np.int64))
 
 
-def node_of(shingles: np.ndarray) -> int:
+def hash_of(shingles: np.ndarray) -> int:
     """A hash that stands for a set of shingles."""
     return xxhash.xxh64_intdigest(shingles.tobytes(), SEED) - (1 << 63)
 
@@ -91,22 +93,26 @@ class Common:
 
 
 def sets(docs: DataFrame) -> DataFrame:
-    """node and shingles of each row."""
+    """node and shingles of each row (text, node, hash) whose shingles have that hash; any without a hash."""
     ship_package(docs.sparkSession)
 
     def made(batches):
         for batch in batches:
-            found = [shingle_set((t or b"").lower().split()) for t in batch.column(0).cast(pa.binary()).to_pylist()]
-            yield pa.RecordBatch.from_arrays([pa.array(list(map(node_of, found)), pa.int64()), lists(found)], ["node", "shingles"])
+            texts, nodes, hashes = batch.column(0).cast(pa.binary()), batch.column(1), batch.column(2).to_pylist()
+            for low in range(0, len(texts), 1_000):
+                found = [shingle_set((t or b"").lower().split()) for t in texts.slice(low, 1_000).to_pylist()]
+                kept = [i for i, s in enumerate(found) if hashes[low + i] is None or hashes[low + i] == hash_of(s)]
+                yield pa.RecordBatch.from_arrays([nodes.slice(low, 1_000).take(pa.array(kept, pa.int64())), lists([found[i] for i in kept])], ["node", "shingles"])
 
-    return docs.select("text").mapInArrow(made, "node long, shingles array<long>")
+    return docs.select("text", "node", "hash").mapInArrow(made, "node long, shingles array<long>")
 
 
 def common_shingles(docs: DataFrame) -> Common:
     """Shingles that occur often in a sample of the documents."""
     n = docs.count()
     part = docs if n <= SAMPLE else docs.where(F.pmod(F.xxhash64("doc_id"), F.lit(1_000_000)) < F.lit(int(1_000_000 * SAMPLE / n) + 1))
-    counts = sets(part).select(F.explode("shingles").alias("s")).groupBy("s").count().where(F.col("count") >= OFTEN)
+    nothing = F.lit(None).cast("long")
+    counts = sets(part.select("text", nothing.alias("node"), nothing.alias("hash"))).select(F.explode("shingles").alias("s")).groupBy("s").count().where(F.col("count") >= OFTEN)
     rows = counts.orderBy(F.desc("count"), "s").limit(MOST_COMMON).collect()
     order = np.array([r.s for r in reversed(rows)], dtype=np.int64)
     place = np.argsort(order)
@@ -229,7 +235,7 @@ def first_meetings(nodes: DataFrame, roots: DataFrame, tables: Tables) -> tuple[
     """
     ship_package(nodes.sparkSession)
     rooted = nodes.join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
-    rows = rooted.select("node", "size", "root", F.posexplode("keys").alias("place", "key"))
+    rows = rooted.select("node", "size", "root", F.posexplode("keys").alias("place", "shingle")).withColumn("key", F.shiftrightunsigned("shingle", KEY_SHIFT))
     packed = F.shiftleft("size", PLACE_BITS) + F.col("place")
     zero = F.lit(0).cast("long")
     dealt = rows.select("key", packed.alias("packed"), "node", "root").repartition("key").sortWithinPartitions("key", "packed", "node")
@@ -247,18 +253,20 @@ def more_meetings(rows: DataFrame, nodes: DataFrame, roots: DataFrame, limit: in
     return dealt.mapInArrow(lambda b: _meet(b, limit, None, width), _MET).select("a", "b").distinct()
 
 
-def similar(pairs: DataFrame, nodes: DataFrame, docs: DataFrame, tables: Tables) -> DataFrame:
-    """The pairs (a, b) whose sets have at least the similarity asked for, by the sets themselves.
+def similar(pairs: DataFrame, nodes: DataFrame, docs: DataFrame, tables: Tables, repeated: bool) -> tuple[DataFrame, DataFrame]:
+    """The pairs (a, b) whose sets have at least the similarity asked for, by the sets themselves; and the table of these.
 
     The sets are made anew from the texts of one document per node of a pair. Their ids are broadcast if a
-    count shows that they are few; else texts are joined by exchange.
+    count shows that they are few; else texts are joined by exchange. ``repeated`` tells that documents may
+    have the same id and text, and so sets may come twice.
     """
     ends = pairs.select(F.col("a").alias("node")).union(pairs.select(F.col("b").alias("node"))).distinct()
-    wanted = tables.keep(nodes.join(ends, "node", "left_semi").select("doc_id").distinct(), "wanted")
+    wanted = tables.keep(nodes.select("doc_id", "node", "hash").join(ends, "node", "left_semi"), "wanted")
     few = wanted.count() <= MOST_BROADCAST
-    some = docs.join(F.broadcast(wanted) if few else wanted, "doc_id", "left_semi")
-    made = tables.keep(sets(some), "sets")
+    texts = docs.select(F.col("doc_id").cast("long"), "text")
+    made = sets(texts.join(F.broadcast(wanted) if few else wanted, "doc_id"))
+    made = tables.keep(made.dropDuplicates(["node"]) if repeated else made, "sets")
     left = pairs.join(made.select(F.col("node").alias("a"), F.col("shingles").alias("x")), "a")
     both = left.join(made.select(F.col("node").alias("b"), F.col("shingles").alias("y")), "b")
     shared = F.size(F.array_intersect("x", "y"))
-    return both.where((UPPER + LOWER) * shared >= UPPER * (F.size("x") + F.size("y"))).select("a", "b")
+    return both.where((UPPER + LOWER) * shared >= UPPER * (F.size("x") + F.size("y"))).select("a", "b"), made

@@ -184,9 +184,9 @@ def links(prints: DataFrame, tables: Tables) -> DataFrame:
     def spread(batches):
         for batch in batches:
             families, all_prints = batch.column(0).to_numpy(), batch.column(1).to_numpy()
-            for at in range(0, len(all_prints), 20_000):
-                part = np.ascontiguousarray(all_prints[at : at + 20_000])
-                keys, places = fuzzy_keys(part, families[at : at + 20_000])
+            for at in range(0, len(all_prints), 4_000):
+                part = np.ascontiguousarray(all_prints[at : at + 4_000])
+                keys, places = fuzzy_keys(part, families[at : at + 4_000])
                 yield pa.RecordBatch.from_arrays([pa.array(keys), pa.array(part[places])], ["key", "fp"])
 
     schema = "family long, a long, b long, key long, block long"
@@ -214,7 +214,7 @@ def classes(prints: DataFrame) -> DataFrame:
 
 
 def described(docs: DataFrame, families: int, common: shingles.Common) -> DataFrame:
-    """Per document with doc_id: node, a hash of its five-word shingles; their number; its fingerprints of
+    """Per document with doc_id: a hash of its five-word shingles; their number; its fingerprints of
     distinct words; the shingles that serve as keys; and a sketch of all."""
     ship_package(docs.sparkSession)
 
@@ -233,17 +233,17 @@ def described(docs: DataFrame, families: int, common: shingles.Common) -> DataFr
             yield pa.RecordBatch.from_arrays(
                 [
                     batch.column(0),
-                    pa.array(list(map(shingles.node_of, sets)), pa.int64()),
+                    pa.array(list(map(shingles.hash_of, sets)), pa.int64()),
                     pa.array(list(map(len, sets)), pa.int64()),
                     shingles.lists(list(prints)),
                     shingles.lists(keys),
                     shingles.lists(list(map(shingles.sketch_of, sets))),
                 ],
-                ["doc_id", "node", "size", "prints", "keys", "sketch"],
+                ["doc_id", "hash", "size", "prints", "keys", "sketch"],
             )
 
     rows = docs.where("doc_id IS NOT NULL").select(F.col("doc_id").cast("long"), "text")
-    return rows.mapInArrow(made, "doc_id long, node long, size long, prints array<long>, keys array<long>, sketch array<long>")
+    return rows.mapInArrow(made, "doc_id long, hash long, size long, prints array<long>, keys array<long>, sketch array<long>")
 
 
 def fingerprint_pairs(nodes: DataFrame, tables: Tables) -> DataFrame:
@@ -268,20 +268,29 @@ def near_copies(docs: DataFrame, families: int = 1) -> DataFrame:
     """
     tables = Tables(docs.sparkSession)
     rows = tables.keep(described(docs, families, shingles.common_shingles(docs)), "described")
-    ids = rows.select("doc_id", "node").distinct()
-    # One row of each set of shingles; a document with that set is enough to compare it.
-    nodes = tables.keep(rows.groupBy("node").agg(F.min("doc_id").alias("doc_id"), *(F.first(c).alias(c) for c in ("size", "prints", "keys", "sketch"))), "nodes")
+    # One row of each set of shingles, under a short id; a document with that set is enough to compare it.
+    kept = rows.groupBy("hash").agg(F.min("doc_id").alias("doc_id"), *(F.first(c).alias(c) for c in ("size", "prints", "keys", "sketch")))
+    nodes = tables.keep(kept.withColumn("node", F.monotonically_increasing_id()), "nodes")
+    ids = tables.keep(rows.select("doc_id", "hash").distinct().join(nodes.select("hash", "node"), "hash").select("doc_id", "node"), "ids")
+    repeated = rows.count() > ids.count()
+    tables.drop(rows)
     twice = ids.groupBy("doc_id").agg(F.min("node").alias("a"), F.collect_set("node").alias("b")).where(F.size("b") > 1)
     own = twice.select("a", F.explode("b").alias("b")).where("a <> b")
-    pairs = tables.keep(fingerprint_pairs(nodes, tables), "pairs")
-    roots = connected_components(shingles.similar(pairs, nodes, docs, tables).union(own))
+
+    def joined(pairs: DataFrame, known: DataFrame) -> DataFrame:
+        """Components of the pairs that are similar, and of links that are known."""
+        pairs = tables.keep(pairs, "pairs")
+        found, sets = shingles.similar(pairs, nodes, docs, tables, repeated)
+        roots = connected_components(found.union(known))
+        tables.drop(pairs, sets)
+        return roots
+
+    roots = joined(fingerprint_pairs(nodes, tables), own)
     pairs, left = shingles.first_meetings(nodes, roots, tables)
     for limit in shingles.LIMITS:
         if limit != shingles.LIMITS[0]:
             pairs = shingles.more_meetings(left, nodes, roots, limit)
-        pairs = tables.keep(pairs, "pairs")
-        joined = roots.select(F.col("node").alias("a"), F.col("root").alias("b"))
-        roots = connected_components(joined.union(shingles.similar(pairs, nodes, docs, tables)))
+        roots = joined(pairs, roots.select(F.col("node").alias("a"), F.col("root").alias("b")))
         if left.isEmpty():
             break
     grouped = ids.join(roots, "node", "left").select("doc_id", F.coalesce("root", "node").alias("root")).distinct()
