@@ -26,7 +26,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import table
+from .common import shielded, table
 
 WINDOW, SHARE, LEAST_WORDS = 20, 0.8, 8
 #: Fixed masks: which places of a window a hash reads. Any 20 places with 4 wrong hold one of them.
@@ -73,10 +73,16 @@ def leaks(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     fits = total * len(masks) <= MOST_BROADCAST
     side = (lambda x: F.broadcast(x)) if fits else (lambda x: x)
     words = docs.select(*_row_key(), tokens(F.col("text")).alias("__words"))
-    hits = _seeds(words, "__words", masks).join(side(seeds), "__seed")
-    shift = F.col("__at") - F.col("__p")
+    shift = (F.col("__at") - F.col("__p")).alias("__shift")
+    if fits:
+        hits = _seeds(words, "__words", masks).join(side(seeds), "__seed").select("*", shift)
+    else:  # only keys and places are exchanged with the seeds; texts that are hit are joined to these once
+        keyed = _seeds(words, "__words", masks).select("__r1", "__r2", "__at", "__seed")
+        places = keyed.join(seeds, "__seed").select("__r1", "__r2", "__key", "__n", shift).distinct()
+        hits = places.join(words.dropDuplicates(["__r1", "__r2"]), ["__r1", "__r2"])
+    shift = F.col("__shift")
     found = hits.select(
-        "__r1", "__r2", "__key", shift.alias("__shift"),
+        "__r1", "__r2", "__key", "__shift",
         F.slice("__words", F.greatest(shift, F.lit(0)) + 1, F.col("__n") + F.least(shift, F.lit(0))).alias("__part"),
     ).dropDuplicates(["__r1", "__r2", "__key", "__shift"])
     texts = items.select("__key", "item_id", "__item")
@@ -95,7 +101,8 @@ def leaks(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
 def clean(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     """The documents that hold no benchmark passage."""
     found = leaks(docs, benchmark).select("__r1", "__r2")
-    return docs.select("*", *_row_key()).join(found.hint("shuffle_hash"), ["__r1", "__r2"], "left_anti").select(docs.columns)
+    kept = lambda frame: frame.select("*", *_row_key()).join(found.hint("shuffle_hash"), ["__r1", "__r2"], "left_anti").select(frame.columns)
+    return shielded(docs, kept)
 
 
 def op7_spaced_seeds(spark: SparkSession, sf_dir: str) -> DataFrame:
