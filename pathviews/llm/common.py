@@ -6,9 +6,11 @@ import os
 import tempfile
 import uuid
 import zipfile
+from collections.abc import Callable
 from pathlib import Path
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 #: ASCII white space that separates words, as a Java character-class body.
 BLANK = r"\x20\x09-\x0D"
@@ -84,5 +86,18 @@ def remove(spark: SparkSession, path: str) -> None:
     target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(target, True)
 
 
+def shielded(frame: DataFrame, run: Callable[[DataFrame], DataFrame]) -> DataFrame:
+    """What ``run`` makes of the frame, with the frame's columns that begin as operators' own ones do out of its way."""
+    mark = uuid.uuid4().hex
+    away = {c: f"c{i}_{mark}" for i, c in enumerate(frame.columns) if c.startswith("__")}
+    out = run(frame.withColumnsRenamed(away)) if away else run(frame)
+    return out.withColumnsRenamed({v: k for k, v in away.items()}) if away else out
+
+
+def one_text(rows: DataFrame) -> DataFrame:
+    """One row (doc_id, __y, text) of each labelled document, by the text's hash: repeated ids do not add up."""
+    return rows.groupBy("doc_id", "__y").agg(F.min_by("text", F.xxhash64("text")).alias("text"))
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")

@@ -20,7 +20,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import statistics as st
-from .common import table
+from .common import one_text, shielded, table
 
 #: Labelled rows that learning takes at most: those with the smallest hash of doc_id.
 MAX_FIT_ROWS = 20_000
@@ -176,7 +176,7 @@ def learn(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_FIT_ROWS) -> D
     """
     known = labels.where("quality IS NOT NULL AND doc_id IS NOT NULL").select("doc_id", F.col("quality").alias("__y"))
     picked = known.orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_rows)
-    rows = with_counts(docs.select("doc_id", "text").join(F.broadcast(picked), "doc_id"))
+    rows = with_counts(one_text(docs.select("doc_id", "text").join(F.broadcast(picked), "doc_id")))
     got = rows.where(~base_failed()).select("__y", *COUNTS).collect()
     data = np.array(sorted(map(tuple, got)), dtype=float).reshape(-1, 1 + len(COUNTS))
     counts = {name: data[:, 1 + i] for i, name in enumerate(COUNTS)}
@@ -191,8 +191,8 @@ def base_failed() -> Column:
 
 def decide(docs: DataFrame, rules: DecisionList) -> DataFrame:
     """Add the statistics, base_failed and kept."""
-    counted = with_counts(docs).withColumn("base_failed", base_failed())
-    return counted.withColumn("kept", ~F.col("base_failed") & rules.column(ratio_columns()))
+    verdict = ~F.col("base_failed") & rules.column(ratio_columns())
+    return shielded(docs, lambda frame: with_counts(frame).withColumn("base_failed", base_failed()).withColumn("kept", verdict))
 
 
 def op6_decision_list(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -19,7 +19,7 @@ import math
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import store, table
+from .common import shielded, store, table
 
 MIN_SITES = 10
 #: Registers of a sketch, as a power of two, and how many standard errors count as near the threshold.
@@ -82,6 +82,10 @@ def mark_lines(docs: DataFrame, min_sites: int = MIN_SITES, site: str = "source"
 
 def remove_lines(docs: DataFrame, min_sites: int = MIN_SITES, site: str = "source") -> DataFrame:
     """The documents without boilerplate lines; n_chars, if there, follows the text."""
+    return shielded(docs, lambda frame: _without_lines(frame, min_sites, site))
+
+
+def _without_lines(docs: DataFrame, min_sites: int, site: str) -> DataFrame:
     marked = mark_lines(docs, min_sites, site).withColumn("__lines", F.split("text", "\n"))
     left = F.array_except(F.sequence(F.lit(0), F.size("__lines") - 1), "__drop")
     kept = F.array_join(F.transform(left, lambda i: F.get("__lines", i)), "\n")

@@ -20,7 +20,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import statistics as st
-from .common import table
+from .common import one_text, shielded, table
 
 #: Labelled rows that a fit takes at most: those with the smallest hash of doc_id.
 MAX_FIT_ROWS = 20_000
@@ -191,7 +191,7 @@ def learn(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_FIT_ROWS, held
         known = known.where(fold() != held_out)
     known = known.select("doc_id", F.col("quality").cast("double").alias("__y"))
     picked = known.orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_rows)
-    rows = with_features(docs.select("doc_id", "text").join(F.broadcast(picked), "doc_id"))
+    rows = with_features(one_text(docs.select("doc_id", "text").join(F.broadcast(picked), "doc_id")))
     got = rows.select("__y", *[F.col(f"__features.{f}") for f in FEATURES]).collect()
     data = np.array(sorted(map(tuple, got)), dtype=float).reshape(-1, 1 + len(FEATURES))
     return fit(data[:, 1:], data[:, 0])
@@ -199,7 +199,7 @@ def learn(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_FIT_ROWS, held
 
 def score(docs: DataFrame, model: RuleEnsemble, name: str = "score") -> DataFrame:
     features = [F.col(f"__features.{f}") for f in FEATURES]
-    return with_features(docs).withColumn(name, model.column(features)).drop("__features")
+    return shielded(docs, lambda frame: with_features(frame).withColumn(name, model.column(features)).drop("__features"))
 
 
 def op2_rule_ensemble(spark: SparkSession, sf_dir: str) -> DataFrame:

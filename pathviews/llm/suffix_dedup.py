@@ -26,7 +26,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import ship_package, stored, table
+from .common import shielded, ship_package, stored, table
 from .suffix_sort import common_prefix, common_suffix, deep_shallow_sort
 
 LENGTH, GRAM = 200, 64
@@ -350,10 +350,10 @@ def removals(docs: DataFrame, most: int = MOST) -> DataFrame:
 
 def remove_repeats(docs: DataFrame) -> DataFrame:
     """The documents without repeated strings; bytes that no longer form whole characters read as U+FFFD."""
-    left = removals(docs).select(*KEY, "kept").where("kept IS NOT NULL").dropDuplicates(KEY)
-    joined = docs.withColumns(_key()).join(left.hint("shuffle_hash"), KEY, "left")
-    kept = F.make_valid_utf8(F.col("kept").cast("string"))
-    return joined.withColumn("text", F.when(F.col("kept").isNull(), F.col("text")).otherwise(kept)).select(docs.columns)
+    left = removals(docs).where("kept IS NOT NULL").select(*KEY, F.col("kept").alias("__kept")).dropDuplicates(KEY)
+    text = F.when(F.col("__kept").isNull(), F.col("text")).otherwise(F.make_valid_utf8(F.col("__kept").cast("string")))
+    cut = lambda frame: frame.withColumns(_key()).join(left.hint("shuffle_hash"), KEY, "left").withColumn("text", text).select(frame.columns)
+    return shielded(docs, cut)
 
 
 def op8_deep_shallow(spark: SparkSession, sf_dir: str) -> DataFrame:

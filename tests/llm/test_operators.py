@@ -456,3 +456,81 @@ def test_short_items_are_found_with_any_wrong_words(spark):
             rows.append((len(rows), " ".join("zz" if k in wrong else w for k, w in enumerate(item))))
     docs, bench = spark.createDataFrame(rows, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string")
     assert decontaminate.clean(docs, bench).count() == 0
+
+
+def test_columns_of_any_name_are_kept(spark, odd):
+    names = ["__kept", "__k", "__drop", "__r1", "__r2", "__lines", "__words", "__tokens", "__features", "__key", "__y"]
+    docs = odd.withColumns({n: F.lit(f"of {n}") for n in names})
+    model = rule_ensemble.RuleEnsemble(0.1, ())
+    bench = spark.createDataFrame([(1, " ".join(f"n{i}" for i in range(30)))], "item_id long, text string")
+    for out in (line_dedup.remove_lines(docs, min_sites=2), decontaminate.clean(docs, bench), rule_ensemble.score(docs, model), decision_list.decide(docs, decision_list.DecisionList(())), suffix_dedup.remove_repeats(docs.withColumn("kept", F.lit(1)))):
+        assert set(docs.columns) <= set(out.columns) and out.count() == docs.count()
+        assert all(r[n] == f"of {n}" for r in out.collect() for n in names)
+
+
+def test_learning_takes_one_text_of_each_id(spark):
+    docs, labels = (spark.read.parquet(f"{DATA}/{t}.parquet") for t in ("documents", "labels"))
+    many = docs.union(docs).union(docs)
+    assert rule_ensemble.learn(many, labels) == rule_ensemble.learn(docs, labels)
+    assert decision_list.learn(many, labels) == decision_list.learn(docs, labels)
+
+
+def test_scores_and_verdicts_follow_the_contract(spark):
+    """The queries' rows against the models applied in plain Python."""
+    docs, labels = (spark.read.parquet(f"{DATA}/{t}.parquet") for t in ("documents", "labels"))
+    model, fold = rule_ensemble.learn(docs, labels), lambda i: zlib.crc32(str(i).encode()) % 3
+    known = {r.doc_id: [r[f"__features.{f}"] if f"__features.{f}" in r else r["__features"][f] for f in rule_ensemble.FEATURES] for r in rule_ensemble.with_features(docs.select("doc_id", "text")).collect()}
+    for r in rule_ensemble.op2_rule_ensemble(spark, DATA).collect():
+        want = float(model.score(np.array([known[r.doc_id]], dtype=float))[0])
+        assert abs(r.score - want) < 1e-9 and r.held_out == (fold(r.doc_id) == 1) and r.predicted == (r.score >= 0.5)
+    rules = decision_list.learn(docs, labels)
+    counted = {r.doc_id: r for r in decision_list.with_counts(docs.select("doc_id", "text")).collect()}
+    rows = decision_list.op6_decision_list(spark, DATA).collect()
+    assert len(rows) == len(counted)
+    for r in rows:
+        failed = r.n_words < 50 or 100 * r.n_repeat_words > 50 * r.n_words
+        counts = {n: np.array([float(counted[r.doc_id][n])]) for n in decision_list.COUNTS} | {"n_words_or_1": np.array([max(1.0, r.n_words)])}
+        assert r.base_failed == failed and r.kept == (not failed and bool(rules.decide(decision_list.ratios(counts.__getitem__))[0]))
+
+
+def test_simhash_query_against_brute_force(spark):
+    texts = {r.doc_id: (r.text or "") for r in spark.read.parquet(f"{DATA}/documents.parquet").select("doc_id", "text").collect()}
+    prints = {}
+    for i, text in texts.items():
+        words = re.findall(r"[^\x20\x09-\x0D]+", re.sub("[A-Z]", lambda m: m[0].lower(), text))
+        h = [xxhash.xxh64_intdigest(" ".join(words[k : k + 3]).encode(), 42) for k in range(max(1, len(words) - 2))] if words else []
+        prints[i] = sum(1 << b for b in range(64) if 2 * sum(x >> b & 1 for x in h) > len(h))
+    ids = sorted(prints)
+    roots = [ids[k] for k in brute_components([prints[i] for i in ids])]
+    got = {r.doc_id: (r.fingerprint, r.component_id) for r in simhash.op4_golay_simhash(spark, DATA).collect()}
+    assert got == {i: (f"{prints[i]:016x}", root) for i, root in zip(ids, roots, strict=True)}
+
+
+def test_leaks_by_exchange_are_the_same(spark, monkeypatch):
+    docs, bench = (spark.read.parquet(f"{DATA}/{t}.parquet") for t in ("documents", "benchmark"))
+    want = {tuple(r) for r in decontaminate.op7_spaced_seeds(spark, DATA).collect()}
+    monkeypatch.setattr(decontaminate, "MOST_BROADCAST", 0)
+    assert {tuple(r) for r in decontaminate.op7_spaced_seeds(spark, DATA).collect()} == want and any(r[1] for r in want)
+    plan = decontaminate.leaks(docs, bench)._jdf.queryExecution().optimizedPlan().toString()
+    assert "__seed" in plan
+
+
+@pytest.mark.parametrize("task_links", [500_000, 30])
+def test_components_by_levels(spark, task_links):
+    from pathviews.llm.components import connected_components
+
+    draw, parent = random.Random(1), {}
+    pairs = [(draw.randrange(900), draw.randrange(900)) for _ in range(500)] + [(i, i + 1) for i in range(5000, 5100)] + [(9000, 9001 + i) for i in range(80)] + [(3, 3)]
+
+    def root(x):
+        while parent.setdefault(x, x) != x:
+            x = parent[x]
+        return x
+
+    for a, b in pairs:
+        if a != b:
+            x, y = sorted((root(a), root(b)))
+            parent[y] = x
+    got = connected_components(spark.createDataFrame(pairs, "a long, b long"), task_links)
+    assert {r.node: r.root for r in got.collect()} == {x: root(x) for x in parent}
+    assert connected_components(spark.createDataFrame([], "a long, b long")).count() == 0
