@@ -18,6 +18,13 @@ BLANK = r"\x20\x09-\x0D"
 _SHIPPED: set[str] = set()
 
 
+def return_memory() -> None:
+    """Let this worker give Arrow's buffers back to the system once they are free: workers live on between tasks."""
+    import pyarrow as pa
+
+    pa.set_memory_pool(pa.system_memory_pool())
+
+
 def ship_package(spark: SparkSession) -> None:
     """Give Python workers this package, so that executors need no copy of their own."""
     context = spark.sparkContext

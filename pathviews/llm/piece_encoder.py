@@ -28,14 +28,14 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import ship_package, table
+from .common import return_memory, ship_package, table
 from .slices import SliceCoder, ranges
 
 MARK = "▁"
 MODEL = "piece_bpe_32k.model"
 _MARK = MARK.encode()
 #: Distinct words that a worker remembers in each of two generations.
-MOST_REMEMBERED = 150_000
+MOST_REMEMBERED = 120_000
 #: Transitions and pairs of pieces that a walk remembers, at most.
 MOST_STEPS = 250_000
 #: What an unknown character costs below the lowest score of any piece.
@@ -382,7 +382,7 @@ def piece_encoder(path: str | None = None) -> PieceEncoder:
     return PieceEncoder(path)
 
 
-def runs(sizes: np.ndarray, most: int = 2_000_000):
+def runs(sizes: np.ndarray, most: int = 1_000_000):
     """Bounds of runs of neighbours whose sizes come to a bounded sum, one member at least."""
     low = total = 0
     for at, size in enumerate(sizes.tolist()):
@@ -401,6 +401,7 @@ def _with_ids(docs: DataFrame, text: str, model_path: str | None, decoded: bool)
     place = rest.index(text)
 
     def made(batches):
+        return_memory()
         encoder = piece_encoder(model_path)
         for batch in batches:
             texts = batch.column(place).cast(pa.binary())

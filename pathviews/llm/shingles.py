@@ -20,7 +20,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Tables, ship_package
+from .common import Tables, return_memory, ship_package
 from .groups import BLOCK, in_pairs_of_blocks, sorted_groups
 
 WIDTH, SEED = 5, 42
@@ -32,9 +32,9 @@ SAMPLE, OFTEN, MOST_COMMON = 20_000, 5, 200_000
 #: round is one component in the next, so that copies of one text do not come as all their pairs.
 LIMITS = (2, None)
 #: Rows of a group all of whose pairs are proposed at once; rows of one that is searched by its rarer components.
-FEW, MANY = 8, 64
+FEW, MANY = 16, 64
 #: Bits of a sketch: each tells whether an odd number of the set's shingles fall on it.
-SKETCH = 1024
+SKETCH = 512
 #: Bits of a shingle that its key leaves out; shingles of one key only make more pairs to be compared.
 KEY_SHIFT = 12
 #: Bits below a set's size that hold a key's place in it.
@@ -97,6 +97,7 @@ def sets(docs: DataFrame) -> DataFrame:
     ship_package(docs.sparkSession)
 
     def made(batches):
+        return_memory()
         for batch in batches:
             texts, nodes, hashes = batch.column(0).cast(pa.binary()), batch.column(1), batch.column(2).to_pylist()
             for low in range(0, len(texts), 1_000):
@@ -193,6 +194,7 @@ def _ordered(a: np.ndarray, b: np.ndarray) -> np.ndarray:
 def _meet(batches, limit: int | None, most: int | None, width: int = 6):
     """Pairs of each group of a sorted stream, up to ``limit``; with ``most``, rows of groups that may have more
     pairs go on, those beyond ``most`` rows numbered by block."""
+    return_memory()
     names = ["a", "b", "key", "packed", "node", "block"]
     waiting, size = [], 0
 
@@ -234,8 +236,9 @@ def first_meetings(nodes: DataFrame, roots: DataFrame, tables: Tables) -> tuple[
     In: node, size and keys; every node once.
     """
     ship_package(nodes.sparkSession)
-    rooted = nodes.join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
-    rows = rooted.select("node", "size", "root", F.posexplode("keys").alias("place", "shingle")).withColumn("key", F.shiftrightunsigned("shingle", KEY_SHIFT))
+    few = roots.count() <= MOST_BROADCAST
+    rooted = nodes.select("node", "size", "keys").join(F.broadcast(roots) if few else roots, "node", "left")
+    rows = rooted.select("node", "size", F.coalesce("root", "node").alias("root"), F.posexplode("keys").alias("place", "shingle")).withColumn("key", F.shiftrightunsigned("shingle", KEY_SHIFT))
     packed = F.shiftleft("size", PLACE_BITS) + F.col("place")
     zero = F.lit(0).cast("long")
     dealt = rows.select("key", packed.alias("packed"), "node", "root").repartition("key").sortWithinPartitions("key", "packed", "node")
@@ -246,7 +249,12 @@ def first_meetings(nodes: DataFrame, roots: DataFrame, tables: Tables) -> tuple[
 
 def more_meetings(rows: DataFrame, nodes: DataFrame, roots: DataFrame, limit: int | None) -> DataFrame:
     """Pairs (a, b) among the rows of large groups that may be similar, by their sketches too, and are not of one component."""
-    about = nodes.join(roots, "node", "left").select("node", F.coalesce("root", "node").alias("root"), "sketch")
+    few = roots.count() <= MOST_BROADCAST
+    rooted = rows.join(F.broadcast(roots) if few else roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
+    # Groups that have become one component have nothing to join.
+    mixed = rooted.groupBy("key").agg(F.min("root").alias("low"), F.max("root").alias("high")).where("low <> high").select("key")
+    rows = rooted.join(mixed, "key", "left_semi")
+    about = nodes.select("node", "sketch")
     words, width = [F.col("sketch")[i].alias(f"s{i}") for i in range(SKETCH // 64)], 6 + SKETCH // 64
     dealt = in_pairs_of_blocks(rows).join(about, "node").select("key", "part", "packed", "node", "root", "block", *words)
     dealt = dealt.repartition("key", "part").sortWithinPartitions("key", "part", "packed", "node")

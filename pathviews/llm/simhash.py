@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import golay, shingles
-from .common import Tables, ship_package, stored, table
+from .common import Tables, return_memory, ship_package, stored, table
 from .components import connected_components
 from .groups import BLOCK, in_pairs_of_blocks, sorted_groups
 
@@ -182,6 +182,7 @@ def links(prints: DataFrame, tables: Tables) -> DataFrame:
     ship_package(prints.sparkSession)
 
     def spread(batches):
+        return_memory()
         for batch in batches:
             families, all_prints = batch.column(0).to_numpy(), batch.column(1).to_numpy()
             for at in range(0, len(all_prints), 4_000):
@@ -219,7 +220,8 @@ def described(docs: DataFrame, families: int, common: shingles.Common) -> DataFr
     ship_package(docs.sparkSession)
 
     def made(batches):
-        for batch in batches:
+        return_memory()
+        for batch in (whole.slice(low, 1_000) for whole in batches for low in range(0, len(whole), 1_000)):
             texts = batch.column(1).cast(pa.binary()).to_pylist()
             prints, sets, keys = np.zeros((len(texts), families), dtype=np.int64), [], []
             for i, text in enumerate(texts):
