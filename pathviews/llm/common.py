@@ -19,10 +19,16 @@ _SHIPPED: set[str] = set()
 
 
 def return_memory() -> None:
-    """Let this worker give Arrow's buffers back to the system once they are free: workers live on between tasks."""
+    """Let this worker give memory back to the system, now and once Arrow's buffers are free: workers live on
+    between tasks."""
+    import ctypes
+
     import pyarrow as pa
 
     pa.set_memory_pool(pa.system_memory_pool())
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim is not None:
+        trim(0)
 
 
 def ship_package(spark: SparkSession) -> None:

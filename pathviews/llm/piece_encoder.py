@@ -412,6 +412,9 @@ def _with_ids(docs: DataFrame, text: str, model_path: str | None, decoded: bool)
                 if decoded:
                     found.append(encoder.decode(ids, sizes))
                 yield pa.RecordBatch.from_arrays([*batch.slice(low, high - low).columns, *found], [*rest, *more])
+        # A worker lives on and may serve other operators: words are remembered within a task.
+        encoder.coder.forget()
+        return_memory()
 
     schema = docs.select(rest).schema.add("piece_ids", T.ArrayType(T.IntegerType()))
     return docs.select(rest).mapInArrow(made, schema.add("decoded", "string") if decoded else schema)

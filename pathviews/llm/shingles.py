@@ -34,7 +34,7 @@ LIMITS = (2, None)
 #: Rows of a group all of whose pairs are proposed at once; rows of one that is searched by its rarer components.
 FEW, MANY = 16, 64
 #: Bits of a sketch: each tells whether an odd number of the set's shingles fall on it.
-SKETCH = 512
+SKETCH = 1024
 #: Bits of a shingle that its key leaves out; shingles of one key only make more pairs to be compared.
 KEY_SHIFT = 12
 #: Bits below a set's size that hold a key's place in it.
@@ -261,13 +261,24 @@ def more_meetings(rows: DataFrame, nodes: DataFrame, roots: DataFrame, limit: in
     return dealt.mapInArrow(lambda b: _meet(b, limit, None, width), _MET).select("a", "b").distinct()
 
 
-def similar(pairs: DataFrame, nodes: DataFrame, docs: DataFrame, tables: Tables, repeated: bool) -> tuple[DataFrame, DataFrame]:
-    """The pairs (a, b) whose sets have at least the similarity asked for, by the sets themselves; and the table of these.
+def _by_sketches(pairs: DataFrame, nodes: DataFrame) -> DataFrame:
+    """The pairs that their sketches do not rule out: texts of few pairs are read again."""
+    left = nodes.select(F.col("node").alias("a"), F.col("size").alias("m"), F.col("sketch").alias("x"))
+    right = nodes.select(F.col("node").alias("b"), F.col("size").alias("n"), F.col("sketch").alias("y"))
+    bits = F.zip_with("x", "y", lambda x, y: F.bit_count(x.bitwiseXOR(y)))
+    differ = F.aggregate(bits, F.lit(0), lambda total, n: total + n)
+    kept = (UPPER + LOWER) * differ <= (2 * LOWER - UPPER - LOWER) * (F.col("m") + F.col("n"))
+    return pairs.join(left, "a").join(right, "b").where(kept).select("a", "b")
+
+
+def similar(pairs: DataFrame, nodes: DataFrame, docs: DataFrame, tables: Tables, repeated: bool) -> tuple[DataFrame, list[DataFrame]]:
+    """The pairs (a, b) whose sets have at least the similarity asked for, by the sets themselves; and the tables they are made from.
 
     The sets are made anew from the texts of one document per node of a pair. Their ids are broadcast if a
     count shows that they are few; else texts are joined by exchange. ``repeated`` tells that documents may
     have the same id and text, and so sets may come twice.
     """
+    pairs = tables.keep(_by_sketches(pairs, nodes), "pairs")
     ends = pairs.select(F.col("a").alias("node")).union(pairs.select(F.col("b").alias("node"))).distinct()
     wanted = tables.keep(nodes.select("doc_id", "node", "hash").join(ends, "node", "left_semi"), "wanted")
     few = wanted.count() <= MOST_BROADCAST
@@ -277,4 +288,4 @@ def similar(pairs: DataFrame, nodes: DataFrame, docs: DataFrame, tables: Tables,
     left = pairs.join(made.select(F.col("node").alias("a"), F.col("shingles").alias("x")), "a")
     both = left.join(made.select(F.col("node").alias("b"), F.col("shingles").alias("y")), "b")
     shared = F.size(F.array_intersect("x", "y"))
-    return both.where((UPPER + LOWER) * shared >= UPPER * (F.size("x") + F.size("y"))).select("a", "b"), made
+    return both.where((UPPER + LOWER) * shared >= UPPER * (F.size("x") + F.size("y"))).select("a", "b"), [pairs, wanted, made]

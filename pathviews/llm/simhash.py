@@ -282,9 +282,9 @@ def near_copies(docs: DataFrame, families: int = 1) -> DataFrame:
     def joined(pairs: DataFrame, known: DataFrame) -> DataFrame:
         """Components of the pairs that are similar, and of links that are known."""
         pairs = tables.keep(pairs, "pairs")
-        found, sets = shingles.similar(pairs, nodes, docs, tables, repeated)
+        found, used = shingles.similar(pairs, nodes, docs, tables, repeated)
         roots = connected_components(found.union(known))
-        tables.drop(pairs, sets)
+        tables.drop(pairs, *used)
         return roots
 
     roots = joined(fingerprint_pairs(nodes, tables), own)

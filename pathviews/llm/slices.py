@@ -64,6 +64,9 @@ class SliceCoder:
 
     def __init__(self, encode: Callable[[list[bytes]], list[list[int]]], most: int):
         self.encode, self.most = encode, most
+        self.forget()
+
+    def forget(self) -> None:
         self.young, self.old = IdTable(), IdTable()
 
     def codes(self, data: bytes, bounds: np.ndarray) -> np.ndarray:
