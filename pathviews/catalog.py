@@ -3,13 +3,14 @@
 from __future__ import annotations
 
 import time
+import uuid
 from collections import Counter
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .functions import duck_sql, measures
+from .functions import duck_sql, experiments, measures
 from .operators import algebra as alg
 from .operators import baselines, joinsizes, views
 from .operators.execute import Evaluator, evaluate
@@ -19,7 +20,7 @@ from .plans.estimate import Estimator, KnownJoins, chain_uniform
 from .plans.plandag import PlanDag
 from .sources import workloads
 from .sources.graph import EdgeGraph, build_graph, graph_stats, label_stats
-from .sources.shared import settled
+from .sources.shared import settled, shared_folder
 from .streaming.maintenance import ChainMaintainer
 
 CORE_QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -47,7 +48,7 @@ def query(name: str, oracle: str | None = None):
 
 
 def run_planned(spark: SparkSession, sf_dir: str, name: str, text: str, **options) -> DataFrame:
-    """One query planned with exact join sizes and evaluated."""
+    """One query planned with sampled join sizes and evaluated."""
     g = graph(spark, sf_dir, name)
     dag, _ = measures.planned(g, {text: 1}, joinsizes.collected_stats(g))
     return evaluate(dag, g, text, **options)
@@ -307,7 +308,7 @@ def cluster_views(dag: PlanDag, est: Estimator, g: EdgeGraph, texts: list[str],
             continue
         more = planner.needed_joins(dag) - set(est.joins.sizes)
         if more:
-            est.joins = KnownJoins(dict(est.joins.sizes) | joinsizes.exact_join_sizes(g, more).sizes)
+            est.joins = KnownJoins(dict(est.joins.sizes) | measures.join_sizes(g, more).sizes)
             planner.plan(dag, est)
             dag.usage_counts()
         _, delta = planner.replan_with(dag, est, node)
@@ -383,16 +384,22 @@ def speedup_report(spark, sf_dir):
     plain, _ = measures.planned(g, work, est.stats)
 
     def by(make):
+        """Rows by the plain way; work by a second run that counts."""
+
         def run(text):
-            counter = Counter()
-            return make(text, counter).count(), counter["pairs"]
+            def touched():
+                counter = Counter()
+                make(text, counter).count()
+                return counter["pairs"]
+
+            return make(text, None).count(), touched
 
         return run
 
     def by_plan(which, kept):
         def make(text, counter):
-            runner = Evaluator(which, g, kept)
-            runner.work = counter
+            runner = Evaluator(which, g, kept, count=counter is not None)
+            runner.work = runner.work if counter is None else counter
             return runner.run(text)
 
         return make
@@ -401,7 +408,89 @@ def speedup_report(spark, sf_dir):
     runs = runs.unionByName(measures.time_workload(spark, "planned", work, by(by_plan(plain, {}))))
     runs = runs.unionByName(measures.time_workload(spark, "views", work, by(by_plan(dag, stored))))
     stored_bytes = catalog.agg(F.coalesce(F.sum("bytes"), F.lit(0))).first()[0]
-    return measures.report(runs, "planned", {"views": (float(stored_bytes), len(stored), took["select"], took["materialize"])}, graph_bytes=16.0 * g.edges.count())
+    return measures.report(runs, "planned", {"views": (float(stored_bytes), len(stored), took["select"], took["materialize"])}, graph_bytes=experiments.graph_bytes(g))
+
+
+# The experiments. Workloads come from the log of each graph; times are of the session.
+_RUNS: dict[tuple[str, str], list[tuple]] = {}
+
+
+def _log_runs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Runs of five queries of the log on each graph, made once per session; ``log_runs`` alone takes 15 of each."""
+    key = (spark.sparkContext.applicationId, sf_dir)
+    if key not in _RUNS:
+        _RUNS[key] = experiments.log_runs({name: graph(spark, sf_dir, name) for name in "HCBT"}, distinct=5)
+    return spark.createDataFrame(_RUNS[key], measures.RUNS)
+
+
+@query("log_workloads")
+def log_workloads(spark, sf_dir):
+    """The log: distinct queries of all graphs with their frequencies."""
+    rows = [(name, text, int(freq)) for name in "HCBT" for text, freq in workloads.log_workload(name, experiments.LOG_QUERIES).items()]
+    return spark.createDataFrame(rows, "graph string, rpq string, freq long")
+
+
+@query("budget_report")
+def budget_report(spark, sf_dir):
+    return experiments.budgets(graph(spark, sf_dir, "C"), workloads.log_workload("C", 6))
+
+
+@query("equal_bytes_report")
+def equal_bytes_report(spark, sf_dir):
+    return experiments.equal_bytes(graph(spark, sf_dir, "C"), workloads.log_workload("C", 8))
+
+
+@query("competitor_report")
+def competitor_report(spark, sf_dir):
+    return experiments.competitors(graph(spark, sf_dir, "C"), workloads.log_workload("C", 5), 1.0, cluster_views)
+
+
+@query("workload_size_report")
+def workload_size_report(spark, sf_dir):
+    return experiments.workload_sizes(graph(spark, sf_dir, "T"), workloads.log_workload("T", 6))
+
+
+@query("log_pattern_report")
+def log_pattern_report(spark, sf_dir):
+    return measures.by_pattern(_log_runs(spark, sf_dir), "views", "planned")
+
+
+@query("log_speedup_report")
+def log_speedup_report(spark, sf_dir):
+    """Queries by range of speedup, by plan over automaton and with views over plan."""
+    runs = _log_runs(spark, sf_dir)
+    first = measures.speedup_distribution(runs, "planned", "min_dfa").withColumn("method", F.lit("planned over min_dfa"))
+    return first.unionByName(measures.speedup_distribution(runs, "views", "planned").withColumn("method", F.lit("views over planned")))
+
+
+@query("work_report")
+def work_report(spark, sf_dir):
+    return experiments.work_of(graph(spark, sf_dir, "C"), workloads.fixed_workload("C"))
+
+
+_LATE = {t: 1 for t in ("click+/view/purchase", "view/click+/error", "(click|view)+", "click+/error", "error*/view")}
+
+
+@query("answer_late_queries", _answers_sql("C", _LATE))
+def answer_late_queries(spark, sf_dir):
+    """Queries that come after selection, planned over the stored views of others."""
+    g, dag, est, picked = _selected(spark, sf_dir, "C", _CHAIN, 10.0)
+    _, stored = views.materialize(dag, g, picked)
+    measures.plan_late(dag, est, g, sorted(_LATE))
+    return _answers(spark, g, dag, _LATE, stored)
+
+
+@query("clustered_layouts", duck_sql.answer_sql("B", "^in_region/^seller_nation/^offered_by"))
+def clustered_layouts(spark, sf_dir):
+    """A query on the written layouts, one sorted by each end."""
+    key = (spark.sparkContext.applicationId, sf_dir, "B written")
+    if key not in _GRAPHS:
+        path = f"{shared_folder(spark)}/layouts-{uuid.uuid4().hex}"
+        graph(spark, sf_dir, "B").write(path)
+        _GRAPHS[key] = EdgeGraph.read(spark, path)
+    g, text = _GRAPHS[key], "^in_region/^seller_nation/^offered_by"
+    dag, _ = measures.planned(g, {text: 1}, joinsizes.collected_stats(g))
+    return evaluate(dag, g, text)
 
 
 # Streams.

@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from ..operators import algebra as alg
 from ..operators.joinsizes import exact_join_sizes, known_from, sampled_join_sizes
 from ..plans import rpq as q
-from ..plans.estimate import Estimator
+from ..plans.estimate import Estimator, KnownJoins
 from ..plans.plandag import PlanDag
 from ..plans.planner import needed_joins, plan
 from ..sources.graph import EdgeGraph
@@ -21,14 +21,16 @@ BUCKETS = ((1.0, "<1"), (2.0, "1-2"), (10.0, "2-10"), (100.0, "10-100"))
 
 
 def time_workload(spark: SparkSession, method: str, workload: dict[str, int], run: Callable[[str], tuple[int, int]], warm: int = 0) -> DataFrame:
-    """Each distinct query timed once: ``run`` gives its rows and the pairs it touched."""
+    """Each distinct query timed once: ``run`` gives its rows and the pairs it touched, or a function for these
+    that is called after the clock has stopped."""
     for text in sorted(workload)[:warm]:
         run(text)
     out = []
     for text, freq in sorted(workload.items()):
         began = time.perf_counter()
         rows, pairs = run(text)
-        out.append((method, text, int(freq), int(rows), time.perf_counter() - began, int(pairs)))
+        took = time.perf_counter() - began
+        out.append((method, text, int(freq), int(rows), took, int(pairs() if callable(pairs) else pairs)))
     return spark.createDataFrame(out, RUNS)
 
 
@@ -98,11 +100,26 @@ def sampler_error(g: EdgeGraph, need: set[tuple[str, str]], sizes: list[int], se
     return frame.withColumn("error", F.abs(F.col("estimate") - F.col("truth")) / F.greatest(F.col("truth"), F.lit(1.0)))
 
 
-def planned(g: EdgeGraph, workload: dict[str, int], stats, joins: str = "exact", sample: int = 10, seed: int = 0, **options) -> tuple[PlanDag, Estimator]:
-    """A workload's graph, planned with exact or sampled join sizes."""
+def join_sizes(g: EdgeGraph, need: set[tuple[str, str]], joins: str = "sampled", sample: int = 10, seed: int = 0) -> KnownJoins:
+    """Join sizes for planning. Exact ones evaluate sub-queries in full: they are for tests and yardsticks."""
+    if not need:
+        return KnownJoins({})
+    return exact_join_sizes(g, need) if joins == "exact" else known_from(sampled_join_sizes(g, need, sample, seed))
+
+
+def planned(g: EdgeGraph, workload: dict[str, int], stats, joins: str = "sampled", sample: int = 10, seed: int = 0, **options) -> tuple[PlanDag, Estimator]:
+    """A workload's graph, planned with sampled or exact join sizes."""
     dag = PlanDag.build(workload)
-    need = needed_joins(dag)
-    sizes = exact_join_sizes(g, need) if joins == "exact" else known_from(sampled_join_sizes(g, need, sample, seed))
-    est = Estimator(stats, sizes, **options)
+    est = Estimator(stats, join_sizes(g, needed_joins(dag), joins, sample, seed), **options)
     plan(dag, est)
     return dag, est
+
+
+def plan_late(dag: PlanDag, est: Estimator, g: EdgeGraph, texts: list[str]) -> None:
+    """Add queries to a graph whose views are chosen, and plan them over these views."""
+    for text in texts:
+        dag.add_query(text)
+    more = needed_joins(dag) - set(est.joins.sizes)
+    est.joins = KnownJoins(dict(est.joins.sizes) | join_sizes(g, more).sizes)
+    plan(dag, est)
+    dag.usage_counts()

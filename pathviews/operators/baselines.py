@@ -32,13 +32,17 @@ def walk(g: EdgeGraph, a: auto.Automaton, starts: frozenset[int], srcs: DataFram
     """Pairs (src, dst) of walks of one step or more from a start state to an accepting one.
 
     The frontier holds (source, node, state) from every possible source; known triples are not visited
-    again. Each round is written to the shared folder.
+    again. Each round is written to the shared folder. ``work`` counts the edges scanned and what each round yields.
     """
     rows = a.rows()
     spark = g.edges.sparkSession
     if not rows:
         return alg.empty_like(g).df
-    moves, work = _moves(g, rows).persist(), Counter() if work is None else work
+    moves = _moves(g, rows).persist()
+    if work is None:
+        work = Counter()
+    else:
+        work["pairs"] += moves.count()
     first = moves.where(F.col("state").isin(sorted(starts)))
     if srcs is not None:
         first = first.join(srcs.select(F.col("id").alias("near")), "near", "left_semi")

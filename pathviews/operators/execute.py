@@ -22,14 +22,15 @@ class Evaluator:
 
     ``views`` maps keys to stored results. ``sip`` passes the ends of the side that runs first to the
     other as candidates. ``eps='eager'`` adds the identity at every optional part instead of once at
-    the end. ``loop`` says how much of a closure's body is computed before its rounds.
+    the end. ``loop`` says how much of a closure's body is computed before its rounds. ``count`` writes what
+    every scan, view, join, union and round yields and adds its rows to ``work``: for comparing work, not time.
     """
 
-    def __init__(self, dag: PlanDag, g: EdgeGraph, views: dict[str, PairSet] | None = None, sip: bool = True, eps: str = "lazy", loop: str = "full", share: bool = False):
+    def __init__(self, dag: PlanDag, g: EdgeGraph, views: dict[str, PairSet] | None = None, sip: bool = True, eps: str = "lazy", loop: str = "full", share: bool = False, count: bool = False):
         if loop not in LOOPS or eps not in ("lazy", "eager"):
             raise ValueError(f"unknown mode {loop!r} or {eps!r}")
         self.dag, self.g, self.views = dag, g, views or {}
-        self.sip, self.eps, self.loop, self.share = sip, eps, loop, share
+        self.sip, self.eps, self.loop, self.share, self.count = sip, eps, loop, share, count
         self.work: Counter = Counter()
         self.shared: dict[str, PairSet] = {}
 
@@ -40,13 +41,22 @@ class Evaluator:
     def pairs(self, node: Choice, srcs: DataFrame | None = None, dsts: DataFrame | None = None) -> PairSet:
         """Pairs of a node that begin in ``srcs`` and end in ``dsts``."""
         if node.key in self.views:
-            return alg.restrict(self.views[node.key], srcs, dsts)
+            return self._counted(alg.restrict(self.views[node.key], srcs, dsts))
         if self.share and node.usage > 1 and node.operators:
             if node.key not in self.shared:
                 whole = self._operate(node, None, None)
                 self.shared[node.key] = PairSet(whole.df.persist(), whole.has_eps)
             return alg.restrict(self.shared[node.key], srcs, dsts)
-        return self._operate(node, srcs, dsts)
+        p = self._operate(node, srcs, dsts)
+        # Rounds of closures are counted where they are made.
+        return p if isinstance(node.rpq, (q.Star, q.Plus, q.Opt)) else self._counted(p)
+
+    def _counted(self, p: PairSet) -> PairSet:
+        if not self.count:
+            return p
+        df, n = alg.settled_and_counted(p.df)
+        self.work["pairs"] += n
+        return PairSet(df, p.has_eps)
 
     def release(self) -> None:
         """Give back what ``share`` keeps."""
@@ -122,6 +132,7 @@ class Evaluator:
         seed = alg.restrict(whole, srcs).df if srcs is not None else whole.df
         delta, size = alg.settled_and_counted(seed.distinct())
         known = delta
+        self.work["pairs"] += size
         while size:
             step = alg.joined(delta, first.df)
             if first.has_eps:

@@ -68,9 +68,10 @@ def exact_join_sizes(g: EdgeGraph, need: set[tuple[str, str]], work=None) -> Kno
 def sampled_join_sizes(g: EdgeGraph, need: set[tuple[str, str]], sample: int = 10, seed: int = 0, replace: bool = True, most_steps: int | None = None) -> DataFrame:
     """Estimates for all asked pairs at once: (label, then, draws, hits, n_dst, estimate).
 
-    From the targets of each label ``sample`` are drawn by rank of a seeded hash, so that the draw does
-    not depend on partitioning; with replacement, draw i takes the target at a hashed rank. All draws
-    of all pairs walk one frontier through their automata; a draw that matches leaves it at once.
+    From the targets of each label ``sample`` are drawn by seeded hashes, so that the draw does not depend
+    on partitioning: with replacement, draw i takes the target of least hash under i; without, the draws are
+    those of the least hashes. Tasks keep only their best of each draw, so no label is sorted. All draws of
+    all pairs walk one frontier through their automata; a draw that matches leaves it at once.
     """
     spark = g.edges.sparkSession
     pairs = sorted(need)
@@ -83,18 +84,17 @@ def sampled_join_sizes(g: EdgeGraph, need: set[tuple[str, str]], sample: int = 1
     asked = spark.createDataFrame(probes, "probe int, label string, then string")
     edges = oriented(g)
     used = sorted({p[1] for p in probes})
-    targets = edges.where(F.col("label").isin(used)).select("label", F.col("far").alias("id")).distinct()
-    order = Window.partitionBy("label").orderBy(F.xxhash64("id", F.lit(seed)), "id")
-    ranked = targets.withColumn("rank", F.row_number().over(order))
-    counts = targets.groupBy("label").agg(F.count("*").alias("n_dst"))
+    targets = edges.where(F.col("label").isin(used)).select("label", F.col("far").alias("id"))
+    counts = targets.groupBy("label").agg(F.count_distinct("id").alias("n_dst"))
     drawn = asked.join(F.broadcast(counts), "label", "left").na.fill(0, ["n_dst"])
     if replace:
-        picks = drawn.where("n_dst > 0").withColumn("draw", F.explode(F.sequence(F.lit(0), F.lit(sample - 1))))
-        picks = picks.withColumn("rank", (F.pmod(F.xxhash64("label", "draw", F.lit(seed)), F.col("n_dst")) + 1).cast("int"))
+        best = targets.groupBy("label").agg(*(F.min_by("id", F.xxhash64("id", F.lit(seed), F.lit(i))).alias(f"d{i}") for i in range(sample)))
+        chosen = best.select("label", F.posexplode(F.array(*(f"d{i}" for i in range(sample)))).alias("draw", "id"))
     else:
-        picks = drawn.where("n_dst > 0").withColumn("draw", F.explode(F.sequence(F.lit(0), F.least(F.lit(sample), F.col("n_dst").cast("int")) - 1)))
-        picks = picks.withColumn("rank", F.col("draw") + 1)
-    frontier = settled(picks.join(ranked, ["label", "rank"]).select("probe", "draw", F.col("id").alias("node"), F.lit(0).alias("state")))
+        order = Window.partitionBy("label").orderBy(F.xxhash64("id", F.lit(seed)), "id")
+        chosen = targets.distinct().withColumn("draw", F.row_number().over(order)).where(F.col("draw") <= sample)
+    picks = settled(asked.join(chosen, "label").select("probe", "draw", "id"))
+    frontier = picks.select("probe", "draw", F.col("id").alias("node"), F.lit(0).alias("state"))
     seen, hits, steps = frontier, None, 0
     while (most_steps is None or steps < most_steps) and not frontier.isEmpty():
         ahead = frontier.join(table, ["probe", "state"])

@@ -23,6 +23,11 @@ def stored_bytes(spark: SparkSession, path: str) -> int:
     return int(target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).getContentSummary(target).getLength())
 
 
+def removed(spark: SparkSession, path: str) -> None:
+    target = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(target, True)
+
+
 def _write(df: DataFrame, path: str, buckets: int) -> None:
     """Clustered by source, so that a lookup of sources reads few row groups."""
     df.select("src", "dst").repartition(buckets, "src").sortWithinPartitions("src", "dst").write.mode("overwrite").parquet(path)
@@ -47,8 +52,7 @@ def materialize(dag: PlanDag, g: EdgeGraph, picked: Selection, path: str | None
         card = stored.count()
         if budget is not None and used + card > budget:
             node.materialized = False
-            target = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(place)
-            target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(target, True)
+            removed(spark, place)
             continue
         used += card
         views[node.key] = PairSet(stored, p.has_eps)

@@ -21,7 +21,13 @@ FIXED = {
 #: Templates of the log: x, y and z are replaced by labels of the graph.
 TEMPLATES = ("x/y", "x/y*", "x|y", "x*", "x+", "x/y+", "x*/y*", "x|y|z", "(x/y)+", "(x|y)+/z", "x/y/z", "x/y/z*", "x?/y", "(x/y)*/z")
 #: Labels per graph that keep closures small enough for repeated runs.
-LOG_LABELS = {"H": ["click_top", "view_top", "purchase_top", "signup_top", "error_top"], "C": ["click", "view", "purchase", "error"]}
+LOG_LABELS = {
+    "H": ["click_top", "view_top", "purchase_top", "signup_top", "error_top"],
+    "C": ["click", "view", "purchase", "error"],
+    "T": ["system", "user", "assistant"],
+}
+#: Labels of typed graphs that follow each other; templates take neighbours, as others would match nothing.
+LOG_CHAINS = {"B": [["places", "contains", "offered_by", "seller_nation", "in_region"], ["places", "next_1", "contains_R"], ["^buyer_nation", "places", "next_2"], ["next_1", "next_2", "next_3"]]}
 #: Queries per distinct query in the published log.
 REPEATS = 1930 / 442
 
@@ -32,9 +38,9 @@ def fixed_workload(graph: str) -> dict[str, int]:
 
 def log_workload(graph: str, distinct: int = 24, seed: int = 42) -> dict[str, int]:
     """Distinct queries from the templates, with Zipf frequencies that sum to about ``REPEATS`` times their number."""
-    draw, names, found = random.Random(f"{graph}-{seed}"), LOG_LABELS[graph], []
+    draw, found = random.Random(f"{graph}-{seed}"), []
     while len(found) < distinct:
-        picks = draw.sample(names, 3)
+        picks = _neighbours(draw, LOG_CHAINS[graph]) if graph in LOG_CHAINS else draw.sample(LOG_LABELS[graph], 3)
         text = re.sub("[xyz]", lambda m: picks["xyz".index(m[0])], draw.choice(TEMPLATES))
         key = str(q.parse(text))
         if key not in found:
@@ -44,6 +50,12 @@ def log_workload(graph: str, distinct: int = 24, seed: int = 42) -> dict[str, in
     return {key: max(1, round(scale * w)) for key, w in zip(found, weights, strict=True)}
 
 
+def _neighbours(draw: random.Random, chains: list[list[str]]) -> list[str]:
+    chain = draw.choice(chains)
+    at = draw.randrange(len(chain) - 2)
+    return chain[at : at + 3]
+
+
 def samples(workload: dict[str, int], n: int, k: int = 5, seed: int = 0) -> list[dict[str, int]]:
     """k smaller workloads of n independent draws each, by frequency."""
     keys = sorted(workload)

@@ -6,7 +6,7 @@ from pathviews.catalog import CORE_ORACLES, CORE_QUERIES, flagship
 from pathviews.operators import algebra as alg
 from pathviews.operators import baselines, joinsizes, views
 from pathviews.operators.execute import Evaluator, execute_workload
-from pathviews.functions import measures
+from pathviews.functions import experiments, measures
 from pathviews.plans import planner, selection
 from pathviews.plans import rpq as q
 from pathviews.plans.estimate import Estimator
@@ -33,7 +33,7 @@ def found(df):
 def f1(spark):
     g = graph_of(spark, paths.F1)
     g = EdgeGraph(alg.settled(g.edges))
-    dag, est = measures.planned(g, dict.fromkeys(paths.F1_WORKLOAD, 1), joinsizes.collected_stats(g), fixed_depth=6)
+    dag, est = measures.planned(g, dict.fromkeys(paths.F1_WORKLOAD, 1), joinsizes.collected_stats(g), joins="exact", fixed_depth=6)
     return g, dag, est
 
 
@@ -181,11 +181,38 @@ def test_similar_edges_are_the_nearest(spark):
     assert got == {r.vec_id: {rows[j].vec_id for j in near[i]} for i, r in enumerate(rows)}
 
 
+def test_work_is_counted_alike(spark, f1):
+    """A plan of one scan, and an automaton of one move, both yield the label's edges; a view only its rows."""
+    g, _, _ = f1
+    work = experiments.work_of(g, {"b/c": 1, "b": 1}, share=1e6)
+    pairs = {(r.method, r.rpq): r.pairs for r in work.collect()}
+    b = len(paths.F1["b"])
+    assert pairs["planned", "b"] == b and pairs["min_dfa", "b"] == 2 * b
+    assert pairs["views", "b/c"] == len(paths.answer(paths.F1, "b/c")) < pairs["planned", "b/c"]
+
+
+def test_budgets_and_equal_bytes(spark, f1):
+    g, _, _ = f1
+    work = {"a/b/c": 2, "b/c": 3}
+    rows = {r.share: r for r in experiments.budgets(g, work, (1e-3, 1e6)).collect()}
+    assert rows[1e-3].n_views == 0 and rows[1e-3].bytes == 0
+    assert rows[1e6].n_views >= 1 and rows[1e6].modelled_cost < rows[1e-3].modelled_cost and rows[1e6].mem_ratio > 0
+    assert rows[1e6].speedup_with_materialization < rows[1e6].speedup
+    same = {r.method: r for r in experiments.equal_bytes(g, work, 1e6).collect()}
+    assert same["whole_queries"].bytes <= same["selection"].bytes
+
+
+def test_log_covers_all_graphs():
+    for name in "HCBT":
+        work = workloads.log_workload(name, experiments.LOG_QUERIES)
+        assert len(work) == experiments.LOG_QUERIES and all(str(q.parse(t)) == t for t in work)
+
+
 def test_flagship(spark):
     assert flagship(spark, DATA).count() == 47
 
 
-@pytest.mark.parametrize("name", ["concat4_commerce", "plus_cyclic", "optional_then_loop", "cross_graph", "label_pair_synopsis", "est_pair_uniform", "workload_freq", "streaming_edges_batch_equiv", "restricted_targets"])
+@pytest.mark.parametrize("name", ["concat4_commerce", "plus_cyclic", "optional_then_loop", "cross_graph", "label_pair_synopsis", "est_pair_uniform", "workload_freq", "streaming_edges_batch_equiv", "restricted_targets", "answer_late_queries", "clustered_layouts"])
 def test_registered_queries(same, name):
     same(CORE_QUERIES[name], CORE_ORACLES[name])
 
