@@ -416,10 +416,10 @@ _RUNS: dict[tuple[str, str], list[tuple]] = {}
 
 
 def _log_runs(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Runs of five queries of the log on each graph, made once per session; ``log_runs`` alone takes 15 of each."""
+    """Runs of three queries of the log on each graph, made once per session; ``log_runs`` alone takes 15 of each."""
     key = (spark.sparkContext.applicationId, sf_dir)
     if key not in _RUNS:
-        _RUNS[key] = experiments.log_runs({name: graph(spark, sf_dir, name) for name in "HCBT"}, distinct=5)
+        _RUNS[key] = experiments.log_runs({name: graph(spark, sf_dir, name) for name in "HCBT"}, distinct=3)
     return spark.createDataFrame(_RUNS[key], measures.RUNS)
 
 
@@ -432,22 +432,22 @@ def log_workloads(spark, sf_dir):
 
 @query("budget_report")
 def budget_report(spark, sf_dir):
-    return experiments.budgets(graph(spark, sf_dir, "C"), workloads.log_workload("C", 6))
+    return experiments.budgets(graph(spark, sf_dir, "C"), workloads.log_workload("C", 4))
 
 
 @query("equal_bytes_report")
 def equal_bytes_report(spark, sf_dir):
-    return experiments.equal_bytes(graph(spark, sf_dir, "C"), workloads.log_workload("C", 8))
+    return experiments.equal_bytes(graph(spark, sf_dir, "C"), workloads.log_workload("C", 6))
 
 
 @query("competitor_report")
 def competitor_report(spark, sf_dir):
-    return experiments.competitors(graph(spark, sf_dir, "C"), workloads.log_workload("C", 5), 1.0, cluster_views)
+    return experiments.competitors(graph(spark, sf_dir, "C"), workloads.log_workload("C", 4), 1.0, cluster_views)
 
 
 @query("workload_size_report")
 def workload_size_report(spark, sf_dir):
-    return experiments.workload_sizes(graph(spark, sf_dir, "T"), workloads.log_workload("T", 6))
+    return experiments.workload_sizes(graph(spark, sf_dir, "T"), workloads.log_workload("T", 4))
 
 
 @query("log_pattern_report")

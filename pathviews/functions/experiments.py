@@ -89,6 +89,7 @@ def budgets(g: EdgeGraph, work: dict[str, int], shares=SHARES) -> DataFrame:
     stats = joinsizes.collected_stats(g)
     edges, size = sum(s.card for s in stats.values()), graph_bytes(g)
     plain, _ = measures.planned(g, work, stats)
+    seconds_of(work, by_plan(plain, g, {}))  # who runs first must not pay for a cold session
     base, rows = total(work, seconds_of(work, by_plan(plain, g, {}))), []
     for share in shares:
         s = stored_for(g, stats, work, share * edges)
@@ -122,6 +123,7 @@ def competitors(g: EdgeGraph, work: dict[str, int], share: float, cluster: Calla
         more = measures.time_workload(spark, method, work, lambda t: (run(t).count(), 0))
         runs = more if runs is None else runs.unionByName(more)
 
+    seconds_of(work, by_plan(plain, g, {}))  # who runs first must not pay for a cold session
     add("planned", by_plan(plain, g, {}))
     add("min_dfa", lambda t: baselines.min_dfa(g, q.parse(t)))
     add("reverse_nfa", lambda t: baselines.reverse_nfa(g, q.parse(t)))
@@ -159,7 +161,7 @@ def log_runs(graphs: dict[str, EdgeGraph], share: float = 1.0, distinct: int = L
         plain, _ = measures.planned(g, work, stats)
         s = stored_for(g, stats, work, share * sum(x.card for x in stats.values()))
         for method, run in (("min_dfa", lambda t, g=g: baselines.min_dfa(g, q.parse(t))), ("planned", by_plan(plain, g, {})), ("views", by_plan(s.dag, g, s.views))):
-            out += map(tuple, measures.time_workload(spark, method, work, lambda t, run=run: (run(t).count(), 0)).collect())
+            out += map(tuple, measures.time_workload(spark, method, work, lambda t, run=run: (run(t).count(), 0), warm=1).collect())
     return out
 
 
