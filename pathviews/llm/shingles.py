@@ -27,13 +27,14 @@ WIDTH, SEED = 5, 42
 #: Least similarity of linked sets, as a fraction.
 UPPER, LOWER = 4, 5
 #: Documents whose shingles are counted to find common ones, about; how often those occur there; how many are kept.
-SAMPLE, OFTEN, MOST_COMMON = 20_000, 5, 200_000
+SAMPLE, OFTEN, MOST_COMMON = 20_000, 2, 200_000
 #: Partners that a row of a large group proposes in each round; in the last one all. What is found similar in a
 #: round is one component in the next, so that copies of one text do not come as all their pairs.
 LIMITS = (2, None)
 #: Rows of a group all of whose pairs are proposed at once; rows of one that is searched by its rarer components.
-FEW, MANY = 16, 64
-#: Bits of a sketch: each tells whether an odd number of the set's shingles fall on it.
+FEW, MANY = 32, 64
+#: Bits of a sketch: each tells whether an odd number of the set's shingles fall on it. Sets of more than half as
+#: many shingles have a wide one besides, as this one is too full to tell them apart.
 SKETCH = 1024
 #: Bits of a shingle that its key leaves out; shingles of one key only make more pairs to be compared.
 KEY_SHIFT = 12
@@ -64,15 +65,24 @@ def hash_of(shingles: np.ndarray) -> int:
     return xxhash.xxh64_intdigest(shingles.tobytes(), SEED) - (1 << 63)
 
 
-def sketch_of(shingles: np.ndarray) -> np.ndarray:
-    """The sketch of a set, as words of 64 bits."""
-    odd = np.bincount((shingles & (SKETCH - 1)), minlength=SKETCH) & 1
+def sketch_of(shingles: np.ndarray, bits: int = SKETCH) -> np.ndarray:
+    """The sketch of a set, as words of 64 bits. Halves of a sketch fold into one of half the bits by exclusive or."""
+    odd = np.bincount((shingles & (bits - 1)), minlength=bits) & 1
     return np.packbits(odd.astype(np.uint8)).view(np.int64)
 
 
-def lists(arrays: list[np.ndarray]) -> pa.ListArray:
-    ends = np.cumsum([0, *map(len, arrays)]).astype(np.int32)
-    return pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(arrays) if arrays else np.zeros(0, dtype=np.int64)))
+def wide_sketch(shingles: np.ndarray) -> np.ndarray | None:
+    """The sketch with two to four bits a shingle; none if the usual one has as many."""
+    bits = 1 << (2 * len(shingles) - 1).bit_length()
+    return sketch_of(shingles, bits) if bits > SKETCH else None
+
+
+def lists(arrays: list[np.ndarray | None]) -> pa.ListArray:
+    """Arrow lists of the arrays, null where there is none."""
+    ends = np.cumsum([0, *(0 if a is None else len(a) for a in arrays)]).astype(np.int32)
+    there = [a for a in arrays if a is not None]
+    flat = pa.array(np.concatenate(there) if there else np.zeros(0, dtype=np.int64))
+    return pa.ListArray.from_arrays(pa.array(ends), flat, mask=pa.array([a is None for a in arrays], pa.bool_()))
 
 
 @dataclass(frozen=True)
@@ -262,12 +272,24 @@ def more_meetings(rows: DataFrame, nodes: DataFrame, roots: DataFrame, limit: in
 
 
 def _by_sketches(pairs: DataFrame, nodes: DataFrame) -> DataFrame:
-    """The pairs that their sketches do not rule out: texts of few pairs are read again."""
-    left = nodes.select(F.col("node").alias("a"), F.col("size").alias("m"), F.col("sketch").alias("x"))
-    right = nodes.select(F.col("node").alias("b"), F.col("size").alias("n"), F.col("sketch").alias("y"))
-    bits = F.zip_with("x", "y", lambda x, y: F.bit_count(x.bitwiseXOR(y)))
+    """The pairs that sizes and sketches do not rule out: texts of few pairs are read again."""
+    sketch = F.coalesce("wide", "sketch")
+    left = nodes.select(F.col("node").alias("a"), F.col("size").alias("m"), sketch.alias("x"))
+    right = nodes.select(F.col("node").alias("b"), F.col("size").alias("n"), sketch.alias("y"))
+
+    def xor(x, y):
+        return x.bitwiseXOR(y)
+
+    def folded(this: str, other: str):
+        """The sketch at the other's width; sets of near sizes differ by one fold at most."""
+        width = F.size(other)
+        halves = F.zip_with(F.slice(this, F.lit(1), width), F.slice(this, width + 1, width), xor)
+        return F.when(F.size(this) > width, halves).otherwise(F.col(this))
+
+    bits = F.transform(F.zip_with(folded("x", "y"), folded("y", "x"), xor), F.bit_count)
     differ = F.aggregate(bits, F.lit(0), lambda total, n: total + n)
-    kept = (UPPER + LOWER) * differ <= (2 * LOWER - UPPER - LOWER) * (F.col("m") + F.col("n"))
+    near = UPPER * F.greatest("m", "n") <= LOWER * F.least("m", "n")
+    kept = F.when(near, (UPPER + LOWER) * differ <= (2 * LOWER - UPPER - LOWER) * (F.col("m") + F.col("n")))
     return pairs.join(left, "a").join(right, "b").where(kept).select("a", "b")
 
 

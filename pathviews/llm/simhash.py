@@ -216,7 +216,7 @@ def classes(prints: DataFrame) -> DataFrame:
 
 def described(docs: DataFrame, families: int, common: shingles.Common) -> DataFrame:
     """Per document with doc_id: a hash of its five-word shingles; their number; its fingerprints of
-    distinct words; the shingles that serve as keys; and a sketch of all."""
+    distinct words; the shingles that serve as keys; a sketch of all, and a wide one of many."""
     ship_package(docs.sparkSession)
 
     def made(batches):
@@ -240,12 +240,13 @@ def described(docs: DataFrame, families: int, common: shingles.Common) -> DataFr
                     shingles.lists(list(prints)),
                     shingles.lists(keys),
                     shingles.lists(list(map(shingles.sketch_of, sets))),
+                    shingles.lists(list(map(shingles.wide_sketch, sets))),
                 ],
-                ["doc_id", "hash", "size", "prints", "keys", "sketch"],
+                ["doc_id", "hash", "size", "prints", "keys", "sketch", "wide"],
             )
 
     rows = docs.where("doc_id IS NOT NULL").select(F.col("doc_id").cast("long"), "text")
-    return rows.mapInArrow(made, "doc_id long, hash long, size long, prints array<long>, keys array<long>, sketch array<long>")
+    return rows.mapInArrow(made, "doc_id long, hash long, size long, prints array<long>, keys array<long>, sketch array<long>, wide array<long>")
 
 
 def fingerprint_pairs(nodes: DataFrame, tables: Tables) -> DataFrame:
@@ -271,7 +272,7 @@ def near_copies(docs: DataFrame, families: int = 1) -> DataFrame:
     tables = Tables(docs.sparkSession)
     rows = tables.keep(described(docs, families, shingles.common_shingles(docs)), "described")
     # One row of each set of shingles, under a short id; a document with that set is enough to compare it.
-    kept = rows.groupBy("hash").agg(F.min("doc_id").alias("doc_id"), *(F.first(c).alias(c) for c in ("size", "prints", "keys", "sketch")))
+    kept = rows.groupBy("hash").agg(F.min("doc_id").alias("doc_id"), *(F.first(c).alias(c) for c in ("size", "prints", "keys", "sketch", "wide")))
     nodes = tables.keep(kept.withColumn("node", F.monotonically_increasing_id()), "nodes")
     ids = tables.keep(rows.select("doc_id", "hash").distinct().join(nodes.select("hash", "node"), "hash").select("doc_id", "node"), "ids")
     repeated = rows.count() > ids.count()
