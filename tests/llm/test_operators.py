@@ -12,7 +12,7 @@ import pytest
 import xxhash
 from pyspark.sql import functions as F
 
-from pathviews.llm import chat, decision_list, decontaminate, edit_counts, encoder, golay, line_dedup, piece_encoder, pretokens, registry, rule_ensemble, simhash, simple8b, suffix_dedup, suffix_sort, token_files
+from pathviews.llm import chat, decision_list, decontaminate, edit_counts, encoder, golay, line_dedup, piece_encoder, pretokens, registry, rule_ensemble, shingles, simhash, simple8b, suffix_dedup, suffix_sort, token_files
 from tests.conftest import DATA
 
 DOCS = "doc_id long, text string, lang string, source string, n_chars long"
@@ -534,3 +534,23 @@ def test_components_by_levels(spark, task_links):
     got = connected_components(spark.createDataFrame(pairs, "a long, b long"), task_links)
     assert {r.node: r.root for r in got.collect()} == {x: root(x) for x in parent}
     assert connected_components(spark.createDataFrame([], "a long, b long")).count() == 0
+
+
+def test_wide_sketches_rule_out_no_similar_pair(spark):
+    """Pairs of sets at any similarity, of sizes on both sides of a fold: similar ones stay, far ones go."""
+    rng = np.random.default_rng(3)
+    nodes, pairs, likeness = [], [], {}
+    for i, (n, m, share) in enumerate([(500, 560, 0.9), (1000, 1060, 1.0), (2040, 2060, 0.9), (3000, 3000, 0.8), (5000, 5000, 0.3), (9000, 9000, 0.0), (400, 4000, 1.0), (0, 0, 0.0)]):
+        pool = np.unique(rng.integers(-(2**62), 2**62, n + m + 10))
+        rng.shuffle(pool)
+        same = int(share * min(n, m))
+        x, y = pool[:n], np.concatenate([pool[:same], pool[n : n + m - same]])
+        likeness[(2 * i, 2 * i + 1)] = same / max(1, n + m - same) if n + m else 1.0
+        pairs.append((2 * i, 2 * i + 1))
+        for node, found in ((2 * i, x), (2 * i + 1, y)):
+            wide = shingles.wide_sketch(found)
+            nodes.append((node, len(found), shingles.sketch_of(found).tolist(), None if wide is None else wide.tolist()))
+    table = spark.createDataFrame(nodes, "node long, size long, sketch array<long>, wide array<long>")
+    kept = {tuple(r) for r in shingles._by_sketches(spark.createDataFrame(pairs, "a long, b long"), table).collect()}
+    assert {p for p, j in likeness.items() if j >= 0.8} <= kept
+    assert not {p for p, j in likeness.items() if j <= 0.5} & kept
