@@ -2,21 +2,19 @@
 
 from __future__ import annotations
 
-import os
 import tempfile
 import uuid
-import zipfile
 from collections.abc import Callable
 from pathlib import Path
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..sources.shared import ship_package
+
 #: ASCII white space that separates words, as a Java character-class body.
 BLANK = r"\x20\x09-\x0D"
 
-_SHIPPED: set[str] = set()
-
 
 def return_memory() -> None:
     """Let this worker give memory back to the system, now and once Arrow's buffers are free: workers live on
@@ -31,20 +29,6 @@ def return_memory() -> None:
         trim(0)
 
 
-def ship_package(spark: SparkSession) -> None:
-    """Give Python workers this package, so that executors need no copy of their own."""
-    context = spark.sparkContext
-    if context.applicationId in _SHIPPED:
-        return
-    root = Path(__file__).resolve().parents[2]
-    archive = os.path.join(tempfile.mkdtemp(), "pathviews_code.zip")
-    with zipfile.ZipFile(archive, "w") as out:
-        for source in sorted((root / "pathviews").rglob("*.py")):
-            out.write(source, source.relative_to(root))
-    context.addPyFile(archive)
-    _SHIPPED.add(context.applicationId)
-
-
 def shared_folder(spark: SparkSession) -> str:
     """The folder that driver and executors share; a local one only for a local master without any."""
     folder = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
