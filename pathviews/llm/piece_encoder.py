@@ -35,7 +35,7 @@ MARK = "▁"
 MODEL = "piece_bpe_32k.model"
 _MARK = MARK.encode()
 #: Distinct words that a worker remembers in each of two generations.
-MOST_REMEMBERED = 120_000
+MOST_REMEMBERED = 60_000
 #: Transitions and pairs of pieces that a walk remembers, at most.
 MOST_STEPS = 250_000
 #: What an unknown character costs below the lowest score of any piece.
@@ -300,8 +300,8 @@ class PieceEncoder:
     def __init__(self, path: str, add_prefix: bool = True):
         self.table, self.add_prefix = PieceTable(path), add_prefix
         self.steps = MergedSteps if self.table.merges else ScoredSteps
-        self.walk = self.steps(self.table)
         self.coder = SliceCoder(self._search, MOST_REMEMBERED)
+        self.forget()
         # What each id reads as, end to end; an id beyond the vocabulary reads as the unknown one.
         read = [b" \xe2\x81\x87 "] * (self.table.vocabulary + 1)
         for byte, i in self.table.byte_ids.items():
@@ -312,6 +312,11 @@ class PieceEncoder:
         self.read_size = np.array(list(map(len, read)), dtype=np.int64)
         self.read_first = np.cumsum(self.read_size) - self.read_size
 
+    def forget(self) -> None:
+        """Keep the table of pieces only: words, transitions and pairs of pieces come to many times its size."""
+        self.walk = self.steps(self.table)
+        self.coder.forget()
+
     def _search(self, words: list[bytes]) -> list[list[int]]:
         """Ids of new, distinct words, whose marks are blanks."""
         marked = [w.decode().replace(" ", MARK) for w in words]
@@ -382,7 +387,7 @@ def piece_encoder(path: str | None = None) -> PieceEncoder:
     return PieceEncoder(path)
 
 
-def runs(sizes: np.ndarray, most: int = 1_000_000):
+def runs(sizes: np.ndarray, most: int = 500_000):
     """Bounds of runs of neighbours whose sizes come to a bounded sum, one member at least."""
     low = total = 0
     for at, size in enumerate(sizes.tolist()):
@@ -412,8 +417,10 @@ def _with_ids(docs: DataFrame, text: str, model_path: str | None, decoded: bool)
                 if decoded:
                     found.append(encoder.decode(ids, sizes))
                 yield pa.RecordBatch.from_arrays([*batch.slice(low, high - low).columns, *found], [*rest, *more])
-        # A worker lives on and may serve other operators: words are remembered within a task.
-        encoder.coder.forget()
+                del ids, sizes, offsets, found
+            del batch, texts  # before the next ones are read
+        # A worker lives on and may serve other operators: words and steps are remembered within a task.
+        encoder.forget()
         return_memory()
 
     schema = docs.select(rest).schema.add("piece_ids", T.ArrayType(T.IntegerType()))

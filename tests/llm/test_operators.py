@@ -346,6 +346,18 @@ def test_pieces_equal_the_library(spark, odd, none):
     assert back.count() == odd.count() and piece_encoder.encode_texts(none).count() == 0
 
 
+def test_piece_workers_keep_the_table_only(spark, monkeypatch):
+    """Workers live on behind a task: the words and steps that they kept came to many times the table of pieces."""
+    texts, tasks = spark.range(2000).selectExpr("id AS doc_id", "sha2(string(id), 256) AS text"), []
+    monkeypatch.setattr(type(texts), "mapInArrow", lambda self, made, schema: tasks.append(made))
+    piece_encoder.encode_texts(texts)
+    batches, coder = texts.toArrow().to_batches(), piece_encoder.piece_encoder(None)
+    counts = [sum(b.num_rows for b in tasks[0](iter(batches))) for _ in range(2)]
+    assert counts == [2000, 2000] and coder.coder.most == piece_encoder.MOST_REMEMBERED
+    assert not (coder.walk.following or coder.walk.made or coder.coder.young.code or coder.coder.old.code)
+
+
+
 def test_unigram_search_is_the_best_of_all():
     table = piece_encoder.PieceTable(_tokenizer_assets.path("piece_bpe_32k.model"))
     words = sorted({"▁the", "▁then", "▁thing", "xyz", "▁andand"})
