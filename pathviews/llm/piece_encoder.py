@@ -29,7 +29,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from .common import return_memory, ship_package, table
-from .slices import SliceCoder, ranges
+from .slices import SliceCoder, ranges, runs
 
 MARK = "▁"
 MODEL = "piece_bpe_32k.model"
@@ -387,18 +387,6 @@ def piece_encoder(path: str | None = None) -> PieceEncoder:
     return PieceEncoder(path)
 
 
-def runs(sizes: np.ndarray, most: int = 500_000):
-    """Bounds of runs of neighbours whose sizes come to a bounded sum, one member at least."""
-    low = total = 0
-    for at, size in enumerate(sizes.tolist()):
-        if at > low and total + size > most:
-            yield low, at
-            low, total = at, 0
-        total += size
-    if low < len(sizes):
-        yield low, len(sizes)
-
-
 def _with_ids(docs: DataFrame, text: str, model_path: str | None, decoded: bool) -> DataFrame:
     ship_package(docs.sparkSession)
     more = ["piece_ids", "decoded"] if decoded else ["piece_ids"]

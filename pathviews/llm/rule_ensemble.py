@@ -163,16 +163,20 @@ def fit(x: np.ndarray, y: np.ndarray, penalties=(0.01, 0.003, 0.001, 0.0003), se
     if y.min() == y.max():
         return RuleEnsemble(math.log((y.sum() + 1) / (len(y) - y.sum() + 1)), ())
     rules = grow_rules(x, y, seed=seed)
-    a = np.stack([r.holds(x) for r in rules], axis=1).astype(float) if rules else np.zeros((len(x), 0))
-    keep = np.flatnonzero((a.mean(0) > 0) & (a.mean(0) < 1))
-    rules, a = [rules[i] for i in keep], a[:, keep]
+    held = np.stack([r.holds(x) for r in rules], axis=1) if rules else np.zeros((len(x), 0), dtype=bool)
+    keep = np.flatnonzero((held.mean(0) > 0) & (held.mean(0) < 1))
+    rules, held = [rules[i] for i in keep], held[:, keep]
     test = np.random.default_rng(seed + 1).random(len(x)) < 1 / 3
-    losses = []
-    for penalty in penalties:
-        b, w = fit_lasso(a[~test], y[~test], penalty)
-        z = a[test] @ w + b
-        losses.append(float(np.mean(np.logaddexp(0, z) - y[test] * z)))
-    b, w = fit_lasso(a, y, penalties[int(np.argmin(losses))])
+    # Floats take eight times the memory of a rule's answers: the driver has those of one part at a time.
+    part = held[~test].astype(float)
+    fits = [fit_lasso(part, y[~test], penalty) for penalty in penalties]
+    del part
+    part = held[test].astype(float)
+    margins = [part @ w + b for b, w in fits]
+    losses = [float(np.mean(np.logaddexp(0, z) - y[test] * z)) for z in margins]
+    del part
+    part = held.astype(float)
+    b, w = fit_lasso(part, y, penalties[int(np.argmin(losses))])
     return RuleEnsemble(float(b), tuple((r, float(v)) for r, v in zip(rules, w, strict=True) if v))
 
 
@@ -192,8 +196,9 @@ def learn(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_FIT_ROWS, held
     known = known.select("doc_id", F.col("quality").cast("double").alias("__y"))
     picked = known.orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_rows)
     rows = with_features(one_text(docs.select("doc_id", "text").join(F.broadcast(picked), "doc_id")))
-    got = rows.select("__y", *[F.col(f"__features.{f}") for f in FEATURES]).collect()
-    data = np.array(sorted(map(tuple, got)), dtype=float).reshape(-1, 1 + len(FEATURES))
+    got = rows.select("__y", *[F.col(f"__features.{f}") for f in FEATURES]).toArrow()
+    data = np.column_stack([c.to_numpy() for c in got.columns]).astype(float)
+    data = data[np.lexsort(data.T[::-1])]
     return fit(data[:, 1:], data[:, 0])
 
 

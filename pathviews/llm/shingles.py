@@ -16,12 +16,14 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import Tables, return_memory, ship_package
 from .groups import BLOCK, in_pairs_of_blocks, sorted_groups
+from .slices import runs
 
 WIDTH, SEED = 5, 42
 #: Least similarity of linked sets, as a fraction.
@@ -40,6 +42,8 @@ SKETCH = 1024
 KEY_SHIFT = 12
 #: Bits below a set's size that hold a key's place in it.
 PLACE_BITS = 31
+#: Bytes of texts whose shingles a worker holds at once, about: one text at least.
+TEXT_BYTES = 1_000_000
 #: Ids of documents that are broadcast, at most; more are joined by exchange.
 MOST_BROADCAST = 500_000
 
@@ -110,10 +114,10 @@ def sets(docs: DataFrame) -> DataFrame:
         return_memory()
         for batch in batches:
             texts, nodes, hashes = batch.column(0).cast(pa.binary()), batch.column(1), batch.column(2).to_pylist()
-            for low in range(0, len(texts), 1_000):
-                found = [shingle_set((t or b"").lower().split()) for t in texts.slice(low, 1_000).to_pylist()]
+            for low, high in runs(pc.binary_length(texts).fill_null(0).to_numpy(), TEXT_BYTES):
+                found = [shingle_set((t or b"").lower().split()) for t in texts.slice(low, high - low).to_pylist()]
                 kept = [i for i, s in enumerate(found) if hashes[low + i] is None or hashes[low + i] == hash_of(s)]
-                yield pa.RecordBatch.from_arrays([nodes.slice(low, 1_000).take(pa.array(kept, pa.int64())), lists([found[i] for i in kept])], ["node", "shingles"])
+                yield pa.RecordBatch.from_arrays([nodes.slice(low, high - low).take(pa.array(kept, pa.int64())), lists([found[i] for i in kept])], ["node", "shingles"])
 
     return docs.select("text", "node", "hash").mapInArrow(made, "node long, shingles array<long>")
 
@@ -124,8 +128,10 @@ def common_shingles(docs: DataFrame) -> Common:
     part = docs if n <= SAMPLE else docs.where(F.pmod(F.xxhash64("doc_id"), F.lit(1_000_000)) < F.lit(int(1_000_000 * SAMPLE / n) + 1))
     nothing = F.lit(None).cast("long")
     counts = sets(part.select("text", nothing.alias("node"), nothing.alias("hash"))).select(F.explode("shingles").alias("s")).groupBy("s").count().where(F.col("count") >= OFTEN)
-    rows = counts.orderBy(F.desc("count"), "s").limit(MOST_COMMON).collect()
-    order = np.array([r.s for r in reversed(rows)], dtype=np.int64)
+    # As Arrow columns: the driver holds no object a row, and tasks pick the most frequent ones.
+    held = counts.orderBy(F.desc("count"), "s").limit(MOST_COMMON).toArrow()
+    found, often = (held.column(c).to_numpy().astype(np.int64) for c in ("s", "count"))
+    order = found[np.lexsort((~found, often))]
     place = np.argsort(order)
     return Common(order[place], place)
 

@@ -20,6 +20,7 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -28,6 +29,7 @@ from . import golay, shingles
 from .common import Tables, return_memory, ship_package, stored, table
 from .components import connected_components
 from .groups import BLOCK, in_pairs_of_blocks, sorted_groups
+from .slices import runs
 
 #: Differing bits of linked fingerprints, at most. The keys are made for this number.
 MOST_BITS = 3
@@ -221,7 +223,7 @@ def described(docs: DataFrame, families: int, common: shingles.Common) -> DataFr
 
     def made(batches):
         return_memory()
-        for batch in (whole.slice(low, 1_000) for whole in batches for low in range(0, len(whole), 1_000)):
+        for batch in (whole.slice(low, high - low) for whole in batches for low, high in runs(pc.binary_length(whole.column(1).cast(pa.binary())).fill_null(0).to_numpy(), shingles.TEXT_BYTES)):
             texts = batch.column(1).cast(pa.binary()).to_pylist()
             prints, sets, keys = np.zeros((len(texts), families), dtype=np.int64), [], []
             for i, text in enumerate(texts):

@@ -103,3 +103,15 @@ class SliceCoder:
 
     def ids(self, codes: np.ndarray) -> np.ndarray:
         return self.young.ids(codes)
+
+
+def runs(sizes: np.ndarray, most: int = 500_000):
+    """Bounds of runs of neighbours whose sizes come to a bounded sum, one member at least."""
+    low = total = 0
+    for at, size in enumerate(sizes.tolist()):
+        if at > low and total + size > most:
+            yield low, at
+            low, total = at, 0
+        total += size
+    if low < len(sizes):
+        yield low, len(sizes)

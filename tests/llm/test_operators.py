@@ -3,6 +3,7 @@
 import hashlib
 import random
 import re
+import tracemalloc
 import zlib
 from collections import Counter
 
@@ -566,3 +567,45 @@ def test_wide_sketches_rule_out_no_similar_pair(spark):
     kept = {tuple(r) for r in shingles._by_sketches(spark.createDataFrame(pairs, "a long, b long"), table).collect()}
     assert {p for p, j in likeness.items() if j >= 0.8} <= kept
     assert not {p for p, j in likeness.items() if j <= 0.5} & kept
+
+
+def traced(run):
+    """The most that Python held at once, in bytes."""
+    tracemalloc.start()
+    try:
+        run()
+        return tracemalloc.get_traced_memory()[1]
+    finally:
+        tracemalloc.stop()
+
+
+def test_the_driver_holds_no_object_of_each_common_shingle(spark):
+    """Rows of 200,000 shingles came to over 100 MB of the driver."""
+    text, found = " ".join(f"w{i}" for i in range(20_000)), []
+    docs = spark.createDataFrame([(1, text), (2, text + " more"), (3, "a b c d e"), (4, "a b c d e"), (5, "a b c d e")], "doc_id long, text string")
+    shingles.common_shingles(docs)
+    assert traced(lambda: found.append(shingles.common_shingles(docs))) < 100 * 20_000
+    often = shingles.shingle_set(b"a b c d e".split())
+    want = sorted({*shingles.shingle_set(text.encode().split()).tolist(), *often.tolist()})
+    assert found[0].shingles.tolist() == want and sorted(found[0].rank.tolist()) == list(range(len(want)))
+    # The more frequent the later; of equally frequent ones the smallest last.
+    by_rank = found[0].shingles[np.argsort(found[0].rank)]
+    assert by_rank[-1] == often[0] and (np.diff(by_rank[:-1]) < 0).all()
+
+
+def test_fitting_holds_rules_as_floats_once():
+    """Three parts of the rows lay beside all of them, as floats."""
+    draw = np.random.default_rng(3)
+    x = draw.normal(size=(4_000, 10))
+    y = (x[:, 0] + x[:, 1] * x[:, 2] + draw.normal(size=len(x)) > 0).astype(float)
+    whole = 8 * len(x) * len(rule_ensemble.grow_rules(x, y))
+    assert traced(lambda: rule_ensemble.fit(x, y)) < 1.6 * whole
+
+
+def test_shingles_are_made_of_few_texts_at_once(spark, monkeypatch):
+    docs = spark.range(300).selectExpr("id AS doc_id", "repeat(concat('word', id, ' '), 2000) AS text")
+    want, tasks = {r.doc_id: r.hash for r in simhash.described(docs, 1, shingles.common_shingles(docs)).collect()}, []
+    monkeypatch.setattr(type(docs), "mapInArrow", lambda self, made, schema: tasks.append(made))
+    simhash.described(docs, 1, shingles.Common(np.zeros(0, np.int64), np.zeros(0, np.int64)))
+    made = list(tasks[0](iter(docs.toArrow().combine_chunks().to_batches())))
+    assert max(b.num_rows for b in made) < 100 and {d: h for b in made for d, h in zip(*(b.column(i).to_pylist() for i in range(2)), strict=True)} == want
