@@ -594,7 +594,7 @@ def test_the_driver_holds_no_object_of_each_common_shingle(spark):
 
 
 def test_fitting_holds_rules_as_floats_once():
-    """Three parts of the rows lay beside all of them, as floats."""
+    """Copies of the floats came to twice the size of all of them."""
     draw = np.random.default_rng(3)
     x = draw.normal(size=(4_000, 10))
     y = (x[:, 0] + x[:, 1] * x[:, 2] + draw.normal(size=len(x)) > 0).astype(float)
